@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairdist.llm import ordinal, quality_rules, secrets, sharding, toxicity
+from pairdist.llm import html_extract, ordinal, quality_rules, secrets, sharding, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.apply(docs, quality_rules.fit(docs, _table(spark, sf_dir, "labels")))
 
 
+def op2_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(_table(spark, sf_dir, "pages"))
+
+
 def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     return ordinal.apply(docs, ordinal.fit(docs, _table(spark, sf_dir, "labels")))
@@ -37,7 +41,7 @@ def op10_hash_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op3_ordinal_quality, op5_toxicity, op8_secret_scan, op10_hash_tree_shards]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op8_secret_scan, op10_hash_tree_shards]
     return {f.__name__: f for f in found}
 
 
