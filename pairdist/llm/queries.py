@@ -6,13 +6,20 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairdist.llm import html_extract, ordinal, quality_rules, secrets, sharding, toxicity
+from pairdist.llm import html_extract, ordinal, packing, quality_rules, secrets, sharding, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer(name: str = "word_bpe_49k.json") -> str:
+    """Place of a public tokenizer's file."""
+    from pairdist import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     return quality_rules.apply(docs, quality_rules.fit(docs, _table(spark, sf_dir, "labels")))
@@ -32,6 +39,10 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.apply(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
 
 
+def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), tokenizer())
+
+
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(_table(spark, sf_dir, "documents"))
 
@@ -41,7 +52,7 @@ def op10_hash_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op8_secret_scan, op10_hash_tree_shards]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op8_secret_scan, op10_hash_tree_shards]
     return {f.__name__: f for f in found}
 
 
