@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairdist.llm import html_extract, ordinal, packing, quality_rules, secrets, sharding, toxicity
+from pairdist.llm import html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -43,6 +43,10 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), tokenizer())
 
 
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.find(_table(spark, sf_dir, "documents"), share=85)
+
+
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(_table(spark, sf_dir, "documents"))
 
@@ -52,7 +56,7 @@ def op10_hash_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op8_secret_scan, op10_hash_tree_shards]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op10_hash_tree_shards]
     return {f.__name__: f for f in found}
 
 
