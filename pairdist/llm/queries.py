@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairdist.llm import html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, toxicity
+from pairdist.llm import decontaminate, html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -51,12 +51,16 @@ def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(_table(spark, sf_dir, "documents"))
 
 
+def op9_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
 def op10_hash_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(_table(spark, sf_dir, "documents"), shards=24)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op10_hash_tree_shards]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op9_benchmark_leaks, op10_hash_tree_shards]
     return {f.__name__: f for f in found}
 
 
