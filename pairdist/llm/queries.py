@@ -59,8 +59,14 @@ def op10_hash_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(_table(spark, sf_dir, "documents"), shards=24)
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op9_benchmark_leaks, op10_hash_tree_shards]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op9_benchmark_leaks, op10_hash_tree_shards, pipeline]
     return {f.__name__: f for f in found}
 
 
