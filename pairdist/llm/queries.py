@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairdist.llm import decontaminate, html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, toxicity
+from pairdist.llm import decontaminate, html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, suffix_dedup, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,6 +34,10 @@ def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ordinal.apply(docs, ordinal.fit(docs, _table(spark, sf_dir, "labels")))
 
 
+def op4_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.find(_table(spark, sf_dir, "documents"), keep="none")
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     return toxicity.apply(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
@@ -66,7 +70,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op9_benchmark_leaks, op10_hash_tree_shards, pipeline]
+    found = [op1_quality_rules, op2_html_main_text, op3_ordinal_quality, op4_repeated_strings, op5_toxicity, op6_best_fit_packing, op7_near_duplicates, op8_secret_scan, op9_benchmark_leaks, op10_hash_tree_shards, pipeline]
     return {f.__name__: f for f in found}
 
 
