@@ -2,10 +2,416 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
+from pairdist.functions import columns, sqlapi
+from pairdist.operators import methods, pairs as P, search, strings as S, tiling
+from pairdist.plans import cost, experiments as X, planner
+from pairdist.sources import chunks, tables
+from pairdist.streaming import patterns
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+_queries: dict[str, Query] = {}
+_sql: dict[str, str] = {}
+
+
+def _add(name: str, run: Query, sql: str | None = None) -> None:
+    _queries[name] = run
+    if sql is not None:
+        _sql[name] = sql
+
+
+def queries() -> dict[str, Query]:
+    return dict(_queries)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_sql)
+
+
+def flagship(spark: SparkSession, directory: str) -> DataFrame:
+    return search.histogram(methods.prefix_pairs(X.words(spark, directory, 10), 1))
+
+
+# Inputs -----------------------------------------------------------------------------------------------------------
+
+T = tables.table
+ALPHA = "unnest(regexp_extract_all(lower({}), '[a-z]+'))"
+ENGLISH = "txt AS (SELECT string_agg(text, chr(10) ORDER BY doc_id) AS t FROM documents WHERE lang = 'en')"
+
+
+def parts(spark: SparkSession, d: str) -> DataFrame:
+    return S.distinct_strings(T(spark, d, "part", ["p_name"]), "p_name", tokenizer="value")
+
+
+def english(spark: SparkSession, d: str) -> DataFrame:
+    return tables.where_lang(T(spark, d, "documents", ["doc_id", "text", "lang"]), "en")
+
+
+def benchmark_words(spark: SparkSession, d: str) -> DataFrame:
+    return S.distinct_strings(T(spark, d, "benchmark", ["text"]))
+
+
+def customers(spark: SparkSession, d: str) -> DataFrame:
+    first = T(spark, d, "customer", ["c_custkey", "c_name"]).where("c_custkey <= 200")
+    return S.distinct_strings(first, "c_name", tokenizer="value")
+
+
+def short_documents(spark: SparkSession, d: str) -> DataFrame:
+    found = S.distinct_strings(T(spark, d, "documents", ["doc_id", "text"]), scope="doc_id")
+    few = found.groupBy("scope").agg(F.count(F.lit(1)).alias("n")).where("n <= 40").select("scope")
+    return found.join(few, "scope", "left_semi")
+
+
+PARTS = "strs AS (SELECT DISTINCT p_name AS s FROM part)"
+BENCHMARK = f"strs AS (SELECT DISTINCT {ALPHA.format('text')} AS s FROM benchmark)"
+CUSTOMERS = "strs AS (SELECT DISTINCT c_name AS s FROM customer WHERE c_custkey <= 200)"
+PAIRS = "pairs AS (SELECT a.s, b.s AS t, CAST(levenshtein(a.s, b.s) AS INTEGER) AS distance FROM strs a JOIN strs b ON a.s < b.s)"
+BOTH = "both_ways AS (SELECT s, t, distance FROM pairs UNION ALL SELECT t, s, distance FROM pairs)"
+HISTOGRAM = "SELECT distance, count(*) AS n FROM pairs GROUP BY distance"
+
+
+def _words_sql(kb: int) -> str:
+    return f"{ENGLISH}, strs AS (SELECT DISTINCT {ALPHA.format(f'left(t, {kb * 1000})')} AS s FROM txt)"
+
+
+def _with(*parts: str, then: str) -> str:
+    return f"WITH {', '.join(parts)} {then}"
+
+
+def _plain(df: DataFrame, *names: str) -> DataFrame:
+    return df.select(*(names or ("s", "t", "distance")))
+
+
+# Single pairs -----------------------------------------------------------------------------------------------------
+
+_LITERALS = "VALUES " + ", ".join(f"('{s}', '{t}')" for s, t in X.EXAMPLES)
+_add(
+    "edit_distance_literals",
+    lambda spark, d: X.worked_examples(spark).select("s", "t", columns.distance(F.col("s"), F.col("t")).alias("distance"), sqlapi.memo_distance_udf("s", "t").alias("by_memo"), columns.dp_distance(F.col("s"), F.col("t")).alias("by_fold")),
+    f"SELECT s, t, CAST(levenshtein(s, t) AS INTEGER) AS distance, CAST(levenshtein(s, t) AS INTEGER) AS by_memo, CAST(levenshtein(s, t) AS INTEGER) AS by_fold FROM ({_LITERALS}) v(s, t)",
+)
+
+
+def _fig1(spark: SparkSession, d: str) -> DataFrame:
+    return sqlapi.EditCells(F.lit("levenshtein"), F.lit("meilenstein"))
+
+
+_add(
+    "distance_table_fig1",
+    _fig1,
+    "SELECT CAST(i AS INTEGER) AS i, CAST(j AS INTEGER) AS j, left('levenshtein', i) AS s_prefix, left('meilenstein', j) AS t_prefix, CAST(levenshtein(left('levenshtein', i), left('meilenstein', j)) AS INTEGER) AS distance FROM range(1, 12) a(i), range(1, 12) b(j)",
+)
+_add(
+    "prefix_key_examples",
+    lambda spark, d: X.worked_examples(spark).withColumn("p", F.explode(F.array(*map(F.lit, (1, 2, 3, 4))))).select("s", "t", "p", F.expr("substring(s, 1, p)").alias("s_prefix"), F.expr("substring(t, 1, p)").alias("t_prefix")),
+    f"SELECT s, t, CAST(p AS INTEGER) AS p, left(s, p) AS s_prefix, left(t, p) AS t_prefix FROM ({_LITERALS}) v(s, t), range(1, 5) r(p)",
+)
+
+
+def _fresh(spark: SparkSession, d: str) -> DataFrame:
+    names = S.distinct_strings(T(spark, d, "nation", ["n_name"]), "n_name", tokenizer="value")
+    counted = methods.sequential_pairs(names, stats=True)
+    return counted.agg(*[F.sum(c).cast("bigint").alias(c) for c in ("pairs", "calls", "hits", "base", "misses")])
+
+
+_add(
+    "fresh_memo_counters",
+    _fresh,
+    "WITH strs AS (SELECT DISTINCT n_name AS s FROM nation), p AS (SELECT length(a.s) AS m, length(b.s) AS n FROM strs a JOIN strs b ON a.s < b.s) SELECT count(*) AS pairs, CAST(sum(3 * m * n + 1) AS BIGINT) AS calls, CAST(sum(2 * (m - 1) * (n - 1)) AS BIGINT) AS hits, CAST(sum(2 * (m + n) - 1) AS BIGINT) AS base, CAST(sum(m * n) AS BIGINT) AS misses FROM p",
+)
+
+# String sets ------------------------------------------------------------------------------------------------------
+
+_add("distinct_words_10kb", lambda spark, d: X.words(spark, d, 10).select("s"), _with(_words_sql(10), then="SELECT s FROM strs"))
+_STATS = "count(*) AS strings, avg(length(s)) AS mean_length, CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pairs, CAST((sum(length(s)) * sum(length(s)) - sum(length(s) * length(s))) // 2 AS BIGINT) AS full_cells"
+_CHUNKS = "pieces AS (SELECT c AS scope, substr(t, c * 10000 + 1, 10000) AS piece FROM txt, range(0, (SELECT (length(t) + 9999) // 10000 FROM txt)) r(c))"
+_CHUNK_WORDS = f"strs AS (SELECT DISTINCT scope, {ALPHA.format('piece')} AS s FROM pieces)"
+_add("chunk_word_stats", lambda spark, d: cost.string_stats(X.chunk_strings(spark, d, 10)), _with(ENGLISH, _CHUNKS, _CHUNK_WORDS, then=f"SELECT scope, {_STATS} FROM strs GROUP BY scope"))
+_add(
+    "whole_document_chunks",
+    lambda spark, d: chunks.assign_chunks(english(spark, d), 100).groupBy("chunk_id").agg(F.count(F.lit(1)).cast("bigint").alias("documents")),
+    "WITH o AS (SELECT coalesce(sum(length(text) + 1) OVER (ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS o FROM documents WHERE lang = 'en') SELECT CAST(o // 100000 AS BIGINT) AS chunk_id, count(*) AS documents FROM o GROUP BY 1",
+)
+
+
+def _by_size(spark: SparkSession, d: str) -> DataFrame:
+    out = None
+    for kb in X.SIZES:
+        one = cost.string_stats(X.words(spark, d, kb)).select(F.lit(kb).alias("kb"), "strings", "pairs", "full_cells")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_SIZES_SQL = _with(ENGLISH, f"strs AS (SELECT DISTINCT CAST(k AS INTEGER) AS kb, {ALPHA.format('left(t, CAST(k AS INTEGER) * 1000)')} AS s FROM txt, range(10, 101, 10) r(k))", then=f"SELECT kb, {{}} FROM (SELECT kb, {_STATS} FROM strs GROUP BY kb)")
+_add("pair_count_by_size", lambda spark, d: _by_size(spark, d).select("kb", "strings", "pairs"), _SIZES_SQL.format("strings, pairs"))
+_add("full_cells_by_size", lambda spark, d: _by_size(spark, d).select("kb", "full_cells"), _SIZES_SQL.format("full_cells"))
+
+# Methods ----------------------------------------------------------------------------------------------------------
+
+_ALL = _with(PARTS, PAIRS, then="SELECT s, t, distance FROM pairs")
+_add("pairs_sequential_part", lambda spark, d: _plain(methods.sequential_pairs(parts(spark, d))), _ALL)
+_add("pairs_native_part", lambda spark, d: _plain(methods.native_pairs(parts(spark, d))), _ALL)
+_add("pairs_tiled_part", lambda spark, d: _plain(tiling.tiled_pairs(parts(spark, d), blocks=4)), _ALL)
+_RANKS = "r AS (SELECT s, row_number() OVER (ORDER BY s) - 1 AS i, count(*) OVER () AS n FROM strs)"
+_INDEXED = "SELECT a.s, b.s AS t, CAST(levenshtein(a.s, b.s) AS INTEGER) AS distance, (a.i * (2 * a.n - a.i - 1)) // 2 + b.i - a.i AS k FROM r a JOIN r b ON a.i < b.i"
+for _r in (1, 2, 4):
+    _add(
+        f"pairs_round_robin_part_r{_r}",
+        lambda spark, d, r=_r: _plain(methods.round_robin_pairs(parts(spark, d), r, 2), "s", "t", "group_id", "distance"),
+        _with(PARTS, _RANKS, f"x AS ({_INDEXED})", then=f"SELECT s, t, CAST(k % {_r} AS INTEGER) AS group_id, distance FROM x"),
+    )
+for _name, _p in (("p1", 1), ("p2", 2), ("p3", 3), ("p4", 4), ("empty_p0", 0), ("pmax", 100)):
+    _add(
+        f"pairs_prefix_part_{_name}" if _name[1:].isdigit() else f"pairs_prefix_{_name}",
+        lambda spark, d, p=_p: _plain(methods.prefix_pairs(parts(spark, d), p, 4, 2), "s", "t", "s_prefix", "t_prefix", "distance"),
+        _with(PARTS, PAIRS, then=f"SELECT s, t, left(s, {_p}) AS s_prefix, left(t, {_p}) AS t_prefix, distance FROM pairs"),
+    )
+_add(
+    "pairs_prefix_benchmark_p2",
+    lambda spark, d: search.histogram(methods.prefix_pairs(benchmark_words(spark, d), 2), "s_prefix", "t_prefix"),
+    _with(BENCHMARK, PAIRS, then="SELECT left(s, 2) AS s_prefix, left(t, 2) AS t_prefix, distance, count(*) AS n FROM pairs GROUP BY ALL"),
+)
+_add("pairs_native_10kb_hist", lambda spark, d: search.histogram(methods.native_pairs(X.words(spark, d, 10))), _with(_words_sql(10), PAIRS, then=HISTOGRAM))
+_add("pairs_tiled_10kb_hist", lambda spark, d: tiling.tiled_pairs(X.words(spark, d, 10), blocks=4, sink="histogram").select("distance", "n"), _with(_words_sql(10), PAIRS, then=HISTOGRAM))
+_add("pairs_prefix_10kb_hist", lambda spark, d: search.histogram(methods.prefix_pairs(X.words(spark, d, 10), 1)), _with(_words_sql(10), PAIRS, then=HISTOGRAM))
+_SCOPED = f"toks AS (SELECT DISTINCT doc_id AS scope, {ALPHA.format('text')} AS s FROM documents), strs AS (SELECT * FROM toks WHERE scope IN (SELECT scope FROM toks GROUP BY scope HAVING count(*) <= 40))"
+_add(
+    "pairs_prefix_scoped",
+    lambda spark, d: methods.prefix_pairs(short_documents(spark, d), 1).select("scope", "s", "t", "distance"),
+    _with(_SCOPED, then="SELECT a.scope, a.s, b.s AS t, CAST(levenshtein(a.s, b.s) AS INTEGER) AS distance FROM strs a JOIN strs b ON a.scope = b.scope AND a.s < b.s"),
+)
+_FULL = _with(ENGLISH, _CHUNKS, _CHUNK_WORDS, then="SELECT a.scope, CAST(levenshtein(a.s, b.s) AS INTEGER) AS distance, count(*) AS n FROM strs a JOIN strs b ON a.scope = b.scope AND a.s < b.s WHERE a.scope < 3 GROUP BY ALL")
+for _m in ("tiled", "native"):
+    _add(f"full_text_{_m}_chunks_hist", lambda spark, d, m=_m: search.histogram(X.full_text(spark, d, m, 10, most=3), "scope"), _FULL)
+_add("full_text_chunks_hist", lambda spark, d: search.histogram(X.full_text(spark, d, "prefix", 10, most=3), "scope"), _FULL)
+_add("method_mismatches", lambda spark, d: cost.mismatches(methods.prefix_pairs(parts(spark, d), 2), methods.native_pairs(parts(spark, d))), "SELECT CAST(0 AS BIGINT) AS mismatches")
+_add(
+    "one_prefix_group",
+    lambda spark, d: P.group(benchmark_words(spark, d), "th", "wh").withColumn("distance", F.levenshtein("s", "t")).select("s", "t", "distance"),
+    _with(BENCHMARK, PAIRS, then="SELECT s, t, distance FROM pairs WHERE starts_with(s, 'th') AND starts_with(t, 'wh')"),
+)
+_add("pair_index", lambda spark, d: P.indexed_pairs(parts(spark, d)).select("s", "t", "pair_index"), _with(PARTS, _RANKS, f"x AS ({_INDEXED})", then="SELECT s, t, CAST(k AS BIGINT) AS pair_index FROM x"))
+
+# Measures ---------------------------------------------------------------------------------------------------------
+
+_PREFIXES = "pre AS (SELECT s, unnest(list_transform(range(1, length(s) + 1), lambda k: left(s, k))) AS u FROM strs)"
+for _p in (0, 1, 2, 3, 4):
+    _add(
+        f"memo_cells_part_p{_p}",
+        lambda spark, d, p=_p: cost.memo_cells(parts(spark, d), prefix_length=p).select("memo_cells"),
+        _with(PARTS, _PREFIXES, then=f"SELECT count(DISTINCT (left(a.s, {_p}), left(b.s, {_p}), a.u, b.u)) AS memo_cells FROM pre a JOIN pre b ON a.s < b.s"),
+    )
+for _r in (1, 2, 4):
+    _sql_r = _with(PARTS, _RANKS, _PREFIXES, f"x AS ({_INDEXED})", then=f"SELECT count(DISTINCT (k % {_r}, a.u, b.u)) AS memo_cells FROM x JOIN pre a ON a.s = x.s JOIN pre b ON b.s = x.t")
+    _add(f"memo_cells_part_r{_r}", lambda spark, d, r=_r: cost.memo_cells(parts(spark, d), num_reducers=r), _sql_r)
+    _add(f"memo_misses_part_r{_r}", lambda spark, d, r=_r: methods.round_robin_pairs(parts(spark, d), r, stats=True).agg(F.sum("misses").cast("bigint").alias("memo_cells")), _sql_r)
+_add(
+    "memo_misses_part_p1",
+    lambda spark, d: methods.prefix_pairs(parts(spark, d), 1, stats=True).agg(F.sum("misses").cast("bigint").alias("memo_cells")),
+    _sql["memo_cells_part_p1"],
+)
+_NODES = "nodes AS (SELECT left(s, {p}) AS block, u, min(s) AS low, max(s) AS high FROM pre GROUP BY ALL), sizes AS (SELECT block, count(*) AS n FROM nodes GROUP BY block)"
+_CLOSED = "SELECT CAST((SELECT (sum(n) * sum(n) - sum(n * n)) // 2 FROM sizes) + (SELECT count(*) FROM nodes a JOIN nodes b ON a.block = b.block AND a.low < b.high) AS BIGINT) AS memo_cells"
+for _p in (1, 2, 3, 4):
+    _add(f"memo_cells_10kb_closed_p{_p}", lambda spark, d, p=_p: cost.memo_cells_closed(X.words(spark, d, 10), p).select("memo_cells"), _with(_words_sql(10), _PREFIXES, _NODES.format(p=_p), then=_CLOSED))
+for _p in (1, 2, 3):
+    _add(
+        f"group_profile_p{_p}",
+        lambda spark, d, p=_p: cost.group_profile(X.words(spark, d, 10), p).select("groups", "pairs", "largest_group", "largest_share"),
+        _with(_words_sql(10), f"g AS (SELECT count(*) AS n FROM strs a JOIN strs b ON a.s < b.s GROUP BY left(a.s, {_p}), left(b.s, {_p}))", then="SELECT count(*) AS groups, CAST(sum(n) AS BIGINT) AS pairs, max(n) AS largest_group, max(n) / sum(n) AS largest_share FROM g"),
+    )
+_add(
+    "reuse_ratio_table",
+    lambda spark, d: cost.reuse_ratio(parts(spark, d)).select("prefix_length", "memo_cells", "full_cells", F.round("reuse", 9).alias("reuse")),
+    _with(
+        PARTS,
+        _PREFIXES,
+        "c AS (SELECT CAST(p AS INTEGER) AS prefix_length, count(DISTINCT (left(a.s, CAST(p AS INTEGER)), left(b.s, CAST(p AS INTEGER)), a.u, b.u)) AS memo_cells FROM pre a JOIN pre b ON a.s < b.s, range(0, 5) r(p) GROUP BY p)",
+        then="SELECT prefix_length, memo_cells, f AS full_cells, round(1 - memo_cells / f, 9) AS reuse FROM c, (SELECT CAST(sum(length(a.s) * length(b.s)) AS BIGINT) AS f FROM strs a JOIN strs b ON a.s < b.s)",
+    ),
+)
+
+
+def _trie_nodes(spark: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("scope", F.substring("s", 1, 1)).orderBy("s")
+    rows = X.words(spark, d, 10).withColumn("before", F.lag("s").over(w))
+    shared = F.expr("size(filter(sequence(1, length(s)), k -> left(s, k) = left(before, k)))")
+    return rows.agg(F.sum(F.length("s") - F.when(F.col("before").isNull(), 0).otherwise(shared)).cast("bigint").alias("nodes"))
+
+
+_add("trie_nodes", _trie_nodes, _with(_words_sql(10), _PREFIXES, then="SELECT count(DISTINCT u) AS nodes FROM pre"))
+_add(
+    "shuffle_rows",
+    lambda spark, d: cost.shuffle_volume(X.words(spark, d, 10), 4).select("pair_rows", F.col("tile_rows").cast("bigint").alias("tile_rows")),
+    _with(_words_sql(10), then="SELECT CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pair_rows, count(*) * 4 AS tile_rows FROM strs"),
+)
+_add(
+    "prefix_block_plan",
+    lambda spark, d: planner.prefix_blocks(X.words(spark, d, 10), 50).agg(F.sum("n").cast("bigint").alias("strings"), F.max("n").cast("bigint").alias("largest")).select("strings", (F.col("largest") <= 50).alias("balanced")),
+    _with(_words_sql(10), then="SELECT count(*) AS strings, true AS balanced FROM strs"),
+)
+_add("dataset_sweep", lambda spark, d: X.dataset_sweep(spark, d))
+
+# Search -----------------------------------------------------------------------------------------------------------
+
+for _k in (1, 2):
+    _add(f"threshold_pairs_k{_k}", lambda spark, d, k=_k: _plain(search.threshold_pairs(X.words(spark, d, 10), k)), _with(_words_sql(10), PAIRS, then=f"SELECT s, t, distance FROM pairs WHERE distance <= {_k}"))
+_add("length_band_pairs", lambda spark, d: _plain(search.banded_pairs(benchmark_words(spark, d), 1)), _with(BENCHMARK, PAIRS, then="SELECT s, t, distance FROM pairs WHERE distance <= 1"))
+_add("tiled_threshold_k2", lambda spark, d: _plain(tiling.tiled_pairs(X.words(spark, d, 10), blocks=3, sink="threshold", k=2)), _sql["threshold_pairs_k2"])
+_NEAREST = "SELECT s, t, distance, CAST(row_number() OVER (PARTITION BY s ORDER BY distance, t) AS INTEGER) AS place FROM both_ways QUALIFY place <= {}"
+_add("nearest1", lambda spark, d: search.nearest(methods.native_pairs(benchmark_words(spark, d))).select("s", "t", "distance", "place"), _with(BENCHMARK, PAIRS, BOTH, then=_NEAREST.format(1)))
+_add("nearest3_customer_names", lambda spark, d: search.nearest(methods.native_pairs(customers(spark, d)), 3).select("s", "t", "distance", "place"), _with(CUSTOMERS, PAIRS, BOTH, then=_NEAREST.format(3)))
+_add(
+    "match_queries",
+    lambda spark, d: search.match(parts(spark, d).select(F.col("s").alias("q")), benchmark_words(spark, d).unionByName(parts(spark, d)), 4, keep_unmatched=True).select("q", "s", "distance"),
+    f"WITH q AS (SELECT DISTINCT p_name AS q FROM part), strs AS (SELECT DISTINCT {ALPHA.format('text')} AS s FROM benchmark UNION ALL SELECT q FROM q) SELECT q, s, CAST(levenshtein(q, s) AS INTEGER) AS distance FROM q LEFT JOIN strs ON levenshtein(q, s) <= 4",
+)
+_NEAR = "EXISTS (SELECT 1 FROM strs b WHERE b.s <> a.s AND abs(length(b.s) - length(a.s)) <= 1 AND levenshtein(a.s, b.s) <= 1)"
+_add("has_neighbour_words", lambda spark, d: search.has_neighbour(X.words(spark, d, 10), 1).select("s"), _with(_words_sql(10), then=f"SELECT s FROM strs a WHERE {_NEAR}"))
+_add("isolated_words", lambda spark, d: search.isolated(X.words(spark, d, 10), 1).select("s"), _with(_words_sql(10), then=f"SELECT s FROM strs a WHERE NOT {_NEAR}"))
+_add(
+    "medoid_per_prefix",
+    lambda spark, d: search.medoid(methods.native_pairs(benchmark_words(spark, d))).select("prefix", "s", "total"),
+    _with(BENCHMARK, PAIRS, BOTH, "m AS (SELECT s, CAST(sum(distance) AS BIGINT) AS total FROM both_ways WHERE left(s, 1) = left(t, 1) GROUP BY s)", then="SELECT left(s, 1) AS prefix, s, total FROM m QUALIFY row_number() OVER (PARTITION BY left(s, 1) ORDER BY total, s) = 1"),
+)
+_add("top20_closest", lambda spark, d: _plain(search.top_pairs(methods.native_pairs(X.words(spark, d, 10)), 20)), _with(_words_sql(10), PAIRS, then="SELECT s, t, distance FROM pairs ORDER BY distance, s, t LIMIT 20"))
+_add("page_of_pairs", lambda spark, d: _plain(search.page(methods.native_pairs(parts(spark, d)), 100, 50)), _with(PARTS, PAIRS, then="SELECT s, t, distance FROM pairs ORDER BY distance, s, t LIMIT 50 OFFSET 100"))
+_add(
+    "ranked_neighbours",
+    lambda spark, d: search.ranked_neighbours(methods.native_pairs(parts(spark, d))).drop("scope"),
+    _with(PARTS, PAIRS, BOTH, then="SELECT s, t, distance, CAST(rank() OVER w AS INTEGER) AS rank, CAST(dense_rank() OVER w AS INTEGER) AS dense_rank, percent_rank() OVER w AS percent_rank, cume_dist() OVER w AS cume_dist FROM both_ways WINDOW w AS (PARTITION BY s ORDER BY distance)"),
+)
+_add(
+    "distance_summary",
+    lambda spark, d: search.summary(methods.native_pairs(benchmark_words(spark, d))).select("least", F.round("mean", 9).alias("mean"), "greatest", "median", "pairs"),
+    _with(BENCHMARK, PAIRS, then="SELECT min(distance) AS least, round(avg(distance), 9) AS mean, max(distance) AS greatest, quantile_cont(distance, 0.5) AS median, count(*) AS pairs FROM pairs"),
+)
+_add(
+    "distance_classes",
+    lambda spark, d: methods.native_pairs(parts(spark, d)).groupBy(columns.distance_class(F.col("distance")).alias("class")).agg(F.count(F.lit(1)).cast("bigint").alias("n")),
+    _with(PARTS, PAIRS, then="SELECT CASE WHEN distance = 0 THEN 'equal' WHEN distance <= 2 THEN 'near' WHEN distance <= 5 THEN 'far' ELSE 'apart' END AS class, count(*) AS n FROM pairs GROUP BY 1"),
+)
+
+
+def _labels(spark: SparkSession, d: str) -> DataFrame:
+    near = search.nearest(methods.native_pairs(customers(spark, d)))
+    people = T(spark, d, "customer", ["c_name", "c_nationkey"])
+    nations = T(spark, d, "nation", ["n_nationkey", "n_name"])
+    return near.join(people, F.col("s") == F.col("c_name")).join(nations, F.col("c_nationkey") == F.col("n_nationkey")).select("s", "t", "distance", F.col("n_name").alias("nation"))
+
+
+_add(
+    "pair_labels",
+    _labels,
+    _with(CUSTOMERS, PAIRS, BOTH, f"n AS ({_NEAREST.format(1)})", then="SELECT s, t, distance, n_name AS nation FROM n JOIN customer ON c_name = s JOIN nation ON n_nationkey = c_nationkey"),
+)
+
+# Vocabulary, functions, aggregates --------------------------------------------------------------------------------
+
+_LANG = "SELECT DISTINCT " + ALPHA.format("text") + " AS s FROM documents WHERE lang = '{}'"
+_add(
+    "vocab_intersect_lang",
+    lambda spark, d: S.common(*[S.distinct_strings(tables.where_lang(T(spark, d, "documents", ["text", "lang"]), x)) for x in ("en", "de")]),
+    f"{_LANG.format('en')} INTERSECT {_LANG.format('de')}",
+)
+_add(
+    "vocab_new_in_chunk",
+    lambda spark, d: S.new_in(X.words(spark, d, 20), X.words(spark, d, 10)),
+    _with(ENGLISH, then=f"SELECT DISTINCT {ALPHA.format('left(t, 20000)')} AS s FROM txt EXCEPT SELECT DISTINCT {ALPHA.format('left(t, 10000)')} FROM txt"),
+)
+_FRENCH = "txt AS (SELECT left(string_agg(text, chr(10) ORDER BY doc_id), 2000) AS t FROM documents WHERE lang = 'fr'), strs AS (SELECT DISTINCT translate(lower(w), 'èéñçíüäöóêß', 'ABCDEFGHIJK') AS s FROM (SELECT unnest(regexp_extract_all(t, '\\p{L}+')) AS w FROM txt))"
+
+
+def _french(spark: SparkSession, d: str) -> DataFrame:
+    docs = chunks.word_chunk(tables.where_lang(T(spark, d, "documents", ["doc_id", "text", "lang"]), "fr"), 2)
+    return S.distinct_strings(docs, tokenizer="letters").select("scope", columns.ascii_folded(F.col("s")).alias("s")).distinct()
+
+
+_add("unicode_pairs_french", lambda spark, d: _plain(methods.prefix_pairs(_french(spark, d), 1)), _with(_FRENCH, PAIRS, then="SELECT s, t, distance FROM pairs"))
+_add(
+    "suffix_variant_reverse",
+    lambda spark, d: methods.prefix_pairs(parts(spark, d).select("scope", F.reverse("s").alias("s")), 2).select(F.least(F.reverse("s"), F.reverse("t")).alias("s"), F.greatest(F.reverse("s"), F.reverse("t")).alias("t"), "distance"),
+    _ALL,
+)
+_add(
+    "token_array_distance",
+    lambda spark, d: P.all_pairs(parts(spark, d)).select("s", "t", columns.token_distance(F.split("s", " "), F.split("t", " ")).alias("distance")),
+    _with(
+        PARTS,
+        PAIRS,
+        "w AS (SELECT s, t, string_split(s, ' ') AS a, string_split(t, ' ') AS b, list_distinct(list_concat(string_split(s, ' '), string_split(t, ' '))) AS v FROM pairs)",
+        then="SELECT s, t, CAST(levenshtein(list_aggregate(list_transform(a, lambda x: chr(CAST(list_position(v, x) + 32 AS INTEGER))), 'string_agg', ''), list_aggregate(list_transform(b, lambda x: chr(CAST(list_position(v, x) + 32 AS INTEGER))), 'string_agg', '')) AS INTEGER) AS distance FROM w",
+    ),
+)
+_add(
+    "normalised_similarity",
+    lambda spark, d: P.all_pairs(parts(spark, d)).select("s", "t", F.round(columns.similarity(F.col("s"), F.col("t")), 9).alias("similarity")),
+    _with(PARTS, PAIRS, then="SELECT s, t, round(1.0::DOUBLE - distance::DOUBLE / greatest(length(s), length(t)), 9) AS similarity FROM pairs"),
+)
+_add("histogram_rollup", lambda spark, d: X.rollup(methods.native_pairs(parts(spark, d))), _with(PARTS, PAIRS, then="SELECT CAST(length(s) AS INTEGER) AS length_s, distance, count(*) AS n, grouping_id(length(s), distance) AS level FROM pairs GROUP BY ROLLUP (length(s), distance)"))
+_add("cube_lengths", lambda spark, d: X.cube(methods.native_pairs(parts(spark, d))), _with(PARTS, PAIRS, then="SELECT CAST(length(s) AS INTEGER) AS length_s, CAST(length(t) AS INTEGER) AS length_t, count(*) AS n, CAST(sum(distance) AS BIGINT) AS total, grouping_id(length(s), length(t)) AS level FROM pairs GROUP BY CUBE (length(s), length(t))"))
+
+
+def _pivot(spark: SparkSession, d: str) -> DataFrame:
+    hist = search.histogram(methods.prefix_pairs(parts(spark, d), 1), "s_prefix")
+    return hist.groupBy("s_prefix").pivot("distance", list(range(1, 9))).agg(F.sum("n").cast("bigint")).select("s_prefix", *[F.col(str(k)).alias(f"d{k}") for k in range(1, 9)])
+
+
+_add("pivot_by_prefix", _pivot, _with(PARTS, PAIRS, then="SELECT left(s, 1) AS s_prefix, " + ", ".join(f"nullif(count(*) FILTER (distance = {k}), 0) AS d{k}" for k in range(1, 9)) + " FROM pairs GROUP BY 1"))
+_add("sql_functions", lambda spark, d: (sqlapi.register(spark), X.worked_examples(spark).createOrReplaceTempView("worked_examples"), spark.sql("SELECT s, t, edit_distance(s, t) AS distance, edit_distance_le(s, t, 2) AS bounded, prefix_pair_key(s, t, 2).s_prefix AS s_prefix FROM worked_examples"))[2], f"SELECT s, t, CAST(levenshtein(s, t) AS INTEGER) AS distance, CAST(CASE WHEN levenshtein(s, t) <= 2 THEN levenshtein(s, t) ELSE -1 END AS INTEGER) AS bounded, left(s, 2) AS s_prefix FROM ({_LITERALS}) v(s, t)")
+_add("edit_script_part", lambda spark, d: P.all_pairs(parts(spark, d)).select("s", "t", sqlapi.edit_script("s", "t").alias("script")))
+_add("runs_table", lambda spark, d: X.method_comparison(spark, d, sizes=(1,)))
+_add("best_config", lambda spark, d: X.best_config(X.prefix_sweep(spark, d, sizes=(1,), lengths=(1, 2))))
+
+# Event patterns ---------------------------------------------------------------------------------------------------
+
+_WEEKLY = "weekly AS (SELECT user_id, CAST(datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) // 7 AS BIGINT) AS week, string_agg(CASE event_type WHEN 'click' THEN 'c' WHEN 'view' THEN 'v' WHEN 'signup' THEN 's' WHEN 'purchase' THEN 'p' WHEN 'error' THEN 'e' ELSE 'o' END, '' ORDER BY ts, event_id) AS pattern FROM events GROUP BY ALL)"
+_WEIGHTS = "w AS (SELECT pattern, count(*) AS weight FROM weekly GROUP BY pattern)"
+
+
+def _weekly(spark: SparkSession, d: str) -> DataFrame:
+    return patterns.weekly(T(spark, d, "events", ["event_id", "ts", "user_id", "event_type"]))
+
+
+_add("event_patterns_weekly", _weekly, _with(_WEEKLY, then="SELECT user_id, week, pattern FROM weekly"))
+_add("top_patterns", lambda spark, d: search.top_patterns(patterns.weights(_weekly(spark, d)), 10), _with(_WEEKLY, _WEIGHTS, then="SELECT pattern, weight FROM w ORDER BY weight DESC, length(pattern) DESC, pattern LIMIT 10"))
+_add(
+    "pattern_pairs_summary",
+    lambda spark, d: search.summary(methods.native_pairs(S.distinct_strings(_weekly(spark, d), "pattern", tokenizer="value"))).select("least", "greatest", "pairs"),
+    _with(_WEEKLY, "strs AS (SELECT DISTINCT pattern AS s FROM weekly)", PAIRS, then="SELECT min(distance) AS least, max(distance) AS greatest, count(*) AS pairs FROM pairs"),
+)
+_add(
+    "pattern_dictionary",
+    lambda spark, d: search.pattern_dictionary(patterns.weights(_weekly(spark, d)), 1),
+    _with(
+        _WEEKLY,
+        _WEIGHTS,
+        then="SELECT pattern, weight FROM w a WHERE NOT EXISTS (SELECT 1 FROM w b WHERE b.pattern <> a.pattern AND (levenshtein(a.pattern, b.pattern) <= 1 OR contains(b.pattern, a.pattern)) AND b.weight >= a.weight AND (b.weight > a.weight OR length(b.pattern) > length(a.pattern) OR (length(b.pattern) = length(a.pattern) AND b.pattern > a.pattern)))",
+    ),
+)
+_add(
+    "recent_patterns",
+    lambda spark, d: patterns.recent(T(spark, d, "events", ["event_id", "ts", "user_id", "event_type"])).groupBy(F.length("pattern").alias("size")).agg(F.count(F.lit(1)).cast("bigint").alias("n")),
+    "WITH e AS (SELECT count(*) OVER (PARTITION BY user_id ORDER BY date_trunc('second', ts) RANGE BETWEEN INTERVAL 7 DAYS PRECEDING AND CURRENT ROW) AS size FROM events) SELECT CAST(size AS INTEGER) AS size, count(*) AS n FROM e GROUP BY 1",
+)
+
+
+def _stream(spark: SparkSession, d: str) -> DataFrame:
+    """The windowed patterns of the events' file read as a stream to its end, from a table in the shared folder."""
+    import uuid
+
+    from pairdist.session import shared_dir
+
+    schema = spark.read.parquet(f"{d}/events.parquet").schema
+    at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    rows = patterns.windowed(patterns.read_events(spark, d, schema), "tumbling")
+    query = rows.writeStream.format("parquet").outputMode("append").option("checkpointLocation", f"{at}/state").option("path", f"{at}/rows").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(rows.schema).parquet(f"{at}/rows")
+
+
+_add("stream_patterns", _stream)

@@ -31,12 +31,14 @@ def run_groups(keys: Sequence[str], fresh: bool = False, stats: bool = False, ma
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo, key, done = Memo(max_cells), None, {k: 0 for k in ("pairs", "calls", "hits", "base", "misses")}
         closed: list[tuple] = []
+        kinds: list[pa.DataType] = []
 
         def close() -> None:
             if key is not None:
                 closed.append((*key, *((n + memo.counters()[c]) for c, n in done.items())))
 
         for batch in batches:
+            kinds = [batch.schema.field(k).type for k in keys] + [pa.int64()] * len(done)
             ids = list(zip(*[batch.column(k).to_pylist() for k in keys], strict=True)) if keys else [()] * len(batch)
             out = []
             for k, s, t in zip(ids, batch.column("s").to_pylist(), batch.column("t").to_pylist(), strict=True):
@@ -51,8 +53,8 @@ def run_groups(keys: Sequence[str], fresh: bool = False, stats: bool = False, ma
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int32())], [*batch.schema.names, "distance"])
         close()
         if stats and closed:
-            names = [*keys, *done]
-            yield pa.RecordBatch.from_pydict(dict(zip(names, map(list, zip(*closed, strict=True)), strict=True)))
+            columns = [pa.array(c, kind) for c, kind in zip(zip(*closed, strict=True), kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays(columns, [*keys, *done])
 
     return run
 
