@@ -88,40 +88,43 @@ def ownership(found: DataFrame, most_repositories: int = 1, most_owners: int = 1
     return counted.withColumn("live", (F.col("repositories") <= most_repositories) & (F.col("owners") <= most_owners))
 
 
-def scan(docs: DataFrame, repository: str = "source", owner: str = "lang") -> DataFrame:
-    """All columns of ``docs`` with ``base_spans``, ``owned_spans``, ``n_live`` and ``n_copied``.
-
-    The rows with candidates, few of all, are written once and read three times; the
-    others keep empty lists.
-    """
+def _judged(docs: DataFrame, repository: str, owner: str) -> DataFrame:
+    """``docs`` with a struct ``_secret_scan`` of base_spans, owned_spans, n_live and n_copied."""
     found = materialise(candidates(docs, repository, owner), "secret-candidates")
     each = found.groupBy("key").agg(F.first("base").alias("base"), F.first("more").alias("more"))
     spans = each.select("key", F.explode(F.concat("base", "more")).alias("s"))
+    base = F.col("s.rank") < len(BASE)
     judged = (
         spans.withColumn("value", F.xxhash64("s.value"))
         .join(ownership(found), "value")
         .groupBy("key")
         .agg(
-            F.collect_list(F.when(F.col("s.rank") < len(BASE), F.col("s"))).alias("base_spans"),
-            F.collect_list(F.when((F.col("s.rank") == len(BASE)) & F.col("live"), F.col("s"))).alias("owned_spans"),
-            F.count_if((F.col("s.rank") < len(BASE)) & F.col("live")).alias("n_live"),
-            F.count_if((F.col("s.rank") < len(BASE)) & ~F.col("live")).alias("n_copied"),
+            F.collect_list(F.when(base, F.col("s"))).alias("base_spans"),
+            F.collect_list(F.when(~base & F.col("live"), F.col("s"))).alias("owned_spans"),
+            F.count_if(base & F.col("live")).alias("n_live"),
+            F.count_if(base & ~F.col("live")).alias("n_copied"),
         )
     )
-    key = F.xxhash64("doc_id", F.coalesce(F.col("text"), F.lit("")))
-    none = F.array().cast(SPAN)
-    return (
-        docs.withColumn("key", key)
-        .join(judged, "key", "left")
-        .drop("key")
-        .withColumns({"base_spans": F.coalesce("base_spans", none), "owned_spans": F.coalesce("owned_spans", none), "n_live": F.coalesce("n_live", F.lit(0)), "n_copied": F.coalesce("n_copied", F.lit(0))})
-    )
+    judged = judged.select(F.col("key").alias("_secret_key"), F.struct("base_spans", "owned_spans", "n_live", "n_copied").alias("_secret_scan"))
+    none, zero = F.array().cast(SPAN), F.lit(0).cast("long")
+    empty = F.struct(none.alias("base_spans"), none.alias("owned_spans"), zero.alias("n_live"), zero.alias("n_copied"))
+    joined = docs.withColumn("_secret_key", F.xxhash64("doc_id", F.coalesce(F.col("text"), F.lit("")))).join(judged, "_secret_key", "left")
+    return joined.drop("_secret_key").withColumn("_secret_scan", F.coalesce("_secret_scan", empty))
+
+
+def scan(docs: DataFrame, repository: str = "source", owner: str = "lang") -> DataFrame:
+    """doc_id, text, base_spans, owned_spans, n_live and n_copied of every row.
+
+    The rows with candidates, few of all, are written once and read three times; the
+    others keep empty lists.
+    """
+    return _judged(docs, repository, owner).select("doc_id", "text", "_secret_scan.*")
 
 
 def digest(docs: DataFrame, repository: str = "source", owner: str = "lang") -> DataFrame:
     """The contract's columns of every row."""
     kinds = [k for k, *_ in BASE] + ["owned"]
-    slim = scan(docs.select("doc_id", "text", repository, owner), repository, owner)
+    slim = scan(docs, repository, owner)
     number = lambda k: F.size(F.filter("base_spans", lambda s: s["rank"] == k)).cast("long")
     return slim.select(
         "doc_id",
@@ -136,8 +139,8 @@ def digest(docs: DataFrame, repository: str = "source", owner: str = "lang") ->
 def redact(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
     """``docs`` with the text of every span replaced; spans that overlap are merged first."""
     columns = docs.columns
-    judged = scan(docs)
-    spans = F.array_sort(F.concat("base_spans", "owned_spans"))
+    judged = _judged(docs, "source", "lang")
+    spans = F.array_sort(F.concat("_secret_scan.base_spans", "_secret_scan.owned_spans"))
     text = F.coalesce(F.col("text"), F.lit(""))
     start = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
 
@@ -147,7 +150,7 @@ def redact(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), out.alias("out"))
 
     rest = lambda acc: F.concat(acc["out"], F.substring(text, (acc["at"] + 1).cast("int"), F.lit(2147483647)))
-    clean = F.when((F.size("base_spans") > 0) | (F.size("owned_spans") > 0), F.aggregate(spans, start, step, rest)).otherwise(F.col("text"))
+    clean = F.when(F.size(spans) > 0, F.aggregate(spans, start, step, rest)).otherwise(F.col("text"))
     out = judged.withColumn("text", clean)
     if "n_chars" in columns:
         out = out.withColumn("n_chars", F.length(F.coalesce(F.col("text"), F.lit(""))).cast(docs.schema["n_chars"].dataType))
