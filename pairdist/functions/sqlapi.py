@@ -7,12 +7,17 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from pairdist import schemas
 from pairdist.functions import kernels
 
+# Types as objects: type strings need a session, and this module is imported before there is one.
+_INT, _TEXT = T.IntegerType(), T.StringType()
+CELL = T.StructType().add("i", _INT).add("j", _INT).add("s_prefix", _TEXT).add("t_prefix", _TEXT).add("distance", _INT)
+STEP = T.StructType().add("op", _TEXT).add("pos_s", _INT).add("pos_t", _INT).add("from", _TEXT).add("to", _TEXT)
 
-@F.udtf(returnType=schemas.CELL)
+
+@F.udtf(returnType=CELL)
 class EditCells:
     """All cells of the table of one pair, for LATERAL."""
 
@@ -21,7 +26,7 @@ class EditCells:
             yield from kernels.distance_table(s, t)
 
 
-@F.udtf(returnType="step int, op string, pos_s int, pos_t int, `from` string, `to` string")
+@F.udtf(returnType=T.StructType([T.StructField("step", _INT), *STEP.fields]))
 class EditScriptRows:
     def eval(self, s: str, t: str) -> Iterator[tuple]:
         if s is not None and t is not None:
@@ -29,7 +34,7 @@ class EditScriptRows:
                 yield k, x["op"], x["pos_s"], x["pos_t"], x["from"], x["to"]
 
 
-@F.udtf(returnType="s string, t string, distance int")
+@F.udtf(returnType=T.StructType().add("s", _TEXT).add("t", _TEXT).add("distance", _INT))
 class AllPairsIn:
     """All pairs of column ``s`` of a partition of a table argument, with one memo for the partition."""
 
@@ -47,24 +52,24 @@ class AllPairsIn:
                 yield s, t, memo.distance(s, t)
 
 
-@F.udf(schemas.EDIT)
+@F.udf(T.ArrayType(STEP))
 def edit_script(s: str, t: str):
     return None if s is None or t is None else kernels.edit_script(s, t)
 
 
-@F.udf("int", useArrow=True)
+@F.udf(_INT, useArrow=True)
 def memo_distance_udf(s: str, t: str) -> int:
     return None if s is None or t is None else kernels.memo_distance(s, t)
 
 
-@F.arrow_udf("int")
+@F.arrow_udf(_INT)
 def distance_arrow(s: pa.Array, t: pa.Array) -> pa.Array:
     """Distance with one memo for a batch of rows."""
     memo = kernels.Memo(5_000_000)
     return pa.array([None if a is None or b is None else memo.distance(a, b) for a, b in zip(s.to_pylist(), t.to_pylist(), strict=True)], pa.int32())
 
 
-@F.arrow_udf("string")
+@F.arrow_udf(_TEXT)
 def medoid_of(s: pa.Array) -> str:
     """Grouped aggregate: the string with the least total distance to the others of its group."""
     known, memo = sorted(x for x in s.to_pylist() if x is not None), kernels.Memo()

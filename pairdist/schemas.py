@@ -8,8 +8,6 @@ from pyspark.sql import types as T
 STRINGS = "scope bigint, s string"
 RESULT = "scope bigint, s string, t string, distance int"
 COUNTERS = "pairs bigint, calls bigint, hits bigint, base bigint, misses bigint"
-CELL = "i int, j int, s_prefix string, t_prefix string, distance int"
-EDIT = "array<struct<op:string,pos_s:int,pos_t:int,from:string,to:string>>"
 RUN = (
     "workload string, method string, kb int, prefix_length int, reducers int, mappers int, repeat int, seconds double, "
     "strings bigint, pairs bigint, full_cells bigint, memo_cells bigint, groups bigint, largest_group bigint"
