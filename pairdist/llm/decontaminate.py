@@ -25,6 +25,7 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -52,10 +53,13 @@ class Items(NamedTuple):
     widths: np.ndarray  # distinct widths of seeds, in words
 
 
+def _lowered(texts: pa.Array) -> Iterator[tc.Texts]:
+    return tc.slices(pc.utf8_lower(texts))
+
+
 def _words(t: tc.Texts) -> tuple[np.ndarray, np.ndarray]:
-    low = t._replace(data=tc.LOWER[t.data])
-    w = tc.words(low, tc.PUNCTUATED)
-    return tc.span_hash(tc.sums(low.data), w.start, w.end), w.text
+    w = tc.words(t, tc.PUNCTUATED)
+    return tc.span_hash(tc.sums(t.data), w.start, w.end), w.text
 
 
 def _seeds(words: np.ndarray) -> np.ndarray:
@@ -67,8 +71,7 @@ def items_of(rows: list[tuple[int, str]], rare: dict[int, np.ndarray] | None = N
     """Words and seeds of test items; ``rare`` keeps, for each position, only those seeds."""
     ids, words, pairs = [], [], []
     for item_id, text in rows:
-        raw = np.frombuffer((text or "").encode(), np.uint8)
-        own = _words(tc.Texts(0, raw, np.array([0, len(raw)])))[0]
+        own = _words(next(_lowered(pa.array([text or ""]))))[0]
         seeds = _seeds(own)
         if rare is not None:
             seeds = rare[len(ids)]
@@ -133,7 +136,7 @@ def _counter(lot):
         items: Items = lot.value
         total = np.zeros(len(items.seeds), np.int64)
         for batch in batches:
-            for t in tc.slices(batch.column("text")):
+            for t in _lowered(batch.column("text")):
                 word, text = _words(t)
                 at, seed = _hits(word, text, items.seeds, items.widths)
                 once = np.unique(text[at] * max(len(items.seeds), 1) + seed)
@@ -154,7 +157,7 @@ def _matcher(lot, least_score: float):
         sizes = np.array([len(w) for w in items.words], np.int64)
         for batch in batches:
             found = []
-            for t in tc.slices(batch.column("text")):
+            for t in _lowered(batch.column("text")):
                 word, text = _words(t)
                 at, seed = _hits(word, text, items.seeds, items.widths)
                 if not len(at):

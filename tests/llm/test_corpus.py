@@ -143,7 +143,7 @@ def test_components_of_a_path(spark):
 
 def test_leaks_exact_and_edited(spark):
     rng = random.Random(3)
-    items = [(k, sentence(rng, 40)) for k in range(8)] + [(8, "two words"), (9, None), (10, "")]
+    items = [(k, sentence(rng, 40).replace("a", "é")) for k in range(8)] + [(8, "two words"), (9, None), (10, "")]
     words = items[1][1].split()
     for k in (5, 15, 22, 33):
         words[k] = "other"
