@@ -2,12 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 #: Letters of the event types; any other type is o.
 CODES = {"click": "c", "view": "v", "signup": "s", "purchase": "p", "error": "e"}
@@ -86,32 +82,11 @@ def incremental_pairs(known_path: str, out_path: str):
     return run
 
 
-class KeptPatterns(StatefulProcessor):
-    """Weight of each pattern under a leading symbol; patterns unseen for the time to live expire."""
-
-    TTL_MS = 30 * 86_400_000
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.weights = handle.getMapState("weights", "pattern string", "weight bigint", ttlDurationMs=self.TTL_MS)
-
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        changed = {}
-        for part in rows:
-            for pattern, n in part["pattern"].value_counts().items():
-                old = self.weights.getValue((pattern,))[0] if self.weights.containsKey((pattern,)) else 0
-                changed[pattern] = changed.get(pattern, old) + int(n)
-        for pattern, n in changed.items():
-            self.weights.updateValue((pattern,), (n,))
-        yield pd.DataFrame({"lead": [key[0]] * len(changed), "pattern": list(changed), "weight": list(changed.values())})
-
-    def close(self) -> None:
-        pass
-
-
-def dictionary(stream: DataFrame) -> DataFrame:
-    """Running weights of patterns (needs the RocksDB state store)."""
-    keyed = stream.withColumn("lead", F.substring("pattern", 1, 1))
-    return keyed.groupBy("lead").transformWithStateInPandas(KeptPatterns(), "lead string, pattern string, weight bigint", "Update", "processingtime")
+def dictionary(stream: DataFrame, at: str = "start", span: str = "30 days", late: str = "1 day") -> DataFrame:
+    """Running weight of every pattern within spans of time (update mode); a span's state goes with the watermark."""
+    rows = stream.withWatermark(at, late) if stream.isStreaming else stream
+    found = rows.groupBy(F.window(at, span).alias("w"), "pattern").agg(F.count(F.lit(1)).cast("bigint").alias("weight"))
+    return found.select(F.col("w.start").alias("since"), "pattern", "weight")
 
 
 def matched(stream: DataFrame, known: DataFrame, k: int) -> DataFrame:

@@ -200,3 +200,24 @@ def test_entry_and_some_queries_equal_their_sql(spark):
         names = [x[0] for x in cursor.description]
         want = sorted((tuple(r[names.index(c)] for c in columns_) for r in cursor.fetchall()), key=repr)
         assert got == want, name
+
+
+def test_stream_dictionary_and_matches(spark, tmp_path):
+    rows = spark.createDataFrame([("cv", "2024-01-01"), ("cv", "2024-01-02"), ("ve", "2024-01-03"), ("cvv", "2024-01-04")], "pattern string, start string").withColumn("start", F.to_timestamp("start"))
+    rows.write.parquet(str(tmp_path / "patterns"))
+    stream = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "patterns"))
+    q = patterns.dictionary(stream).writeStream.format("memory").queryName("kept_patterns").outputMode("update").trigger(availableNow=True).start()
+    assert q.awaitTermination(60)
+    assert {(r.pattern, r.weight) for r in spark.table("kept_patterns").collect()} == {(r.pattern, r.weight) for r in patterns.dictionary(rows).collect()} == {("cv", 2), ("cvv", 1), ("ve", 1)}
+    q = patterns.matched(stream, rows.where("pattern = 'cv'").select("pattern").distinct(), 1).writeStream.format("memory").queryName("near_patterns").trigger(availableNow=True).start()
+    assert q.awaitTermination(60)
+    assert sorted(r.pattern for r in spark.table("near_patterns").collect()) == ["cv", "cv", "cvv"]
+
+
+def test_new_strings_on_a_stream(spark, tmp_path):
+    rows = spark.createDataFrame([("a", "2024-01-01"), ("b", "2024-01-01"), ("a", "2024-01-02")], "s string, ts string").withColumn("ts", F.to_timestamp("ts"))
+    rows.write.parquet(str(tmp_path / "strings"))
+    stream = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "strings"))
+    q = patterns.new_strings(stream, "s", "5 days").writeStream.format("memory").queryName("new_strings").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert sorted(r.s for r in spark.table("new_strings").collect()) == ["a", "b"]
