@@ -260,8 +260,8 @@ def find(docs: DataFrame, share: int = 80) -> DataFrame:
     known = sketches.where("doc_id is not null and n_shingles > 0")
     classes = materialise(known.groupBy("n_shingles", "p1", "p2").agg(F.min("doc_id").alias("node"), F.max("signature").alias("signature")), "classes")
     keys = materialise(classes.select("node", "signature").mapInArrow(_explode_keys, "key bigint, node bigint"), "keys")
-    shared = keys.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.shiftright(F.xxhash64("node"), 16)).alias("who")).where("n > 1")
-    once = materialise(shared.groupBy("n", "who").agg(F.min("key").alias("key")).select("key", F.ceil(F.col("n") / KEY_MEMBERS).alias("blocks")), "keys-once")
+    shared = keys.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("who"), F.min("node").alias("least")).where("n > 1")
+    once = materialise(shared.groupBy("n", "who", "least").agg(F.min("key").alias("key")).select("key", F.ceil(F.col("n") / KEY_MEMBERS).alias("blocks")), "keys-once")
     members = join_counted(keys, once, "key").join(classes.select("node", "signature"), "node")
     members = in_block_pairs(members, "blocks").repartition("key", "left", "right").sortWithinPartitions("key", "left", "right", "node")
     tentative = components(members.select("key", "left", "right", "node", "signature").mapInArrow(_chain, "a bigint, b bigint"))
