@@ -42,10 +42,12 @@ LENGTH, ANCHOR = 200, 40
 SIDE = LENGTH - ANCHOR
 #: Distinct contexts of an anchor that meet in one task.
 CONTEXTS = 32_768
-#: Contexts that are put in order together.
-BATCH = 8_192
+#: Contexts that are put in order together: their ranks stay in a processor's cache.
+BATCH = 1_024
 
 KEY = ["id", "mark"]
+#: Two 64-bit hashes together stand for a context.
+BOTH = ["anchor", "context"]
 
 
 def anchors_of(t: tc.Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -108,25 +110,45 @@ def _context_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
                 yield pa.RecordBatch.from_arrays([*columns, pa.array(cells, pa.binary())], [*names, "bytes"])
 
 
-def suffix_ranks(data: np.ndarray, ends: np.ndarray, length: int = LENGTH) -> np.ndarray:
-    """Ranks of all suffixes by their first ``length`` bytes; equal ranks are equal strings.
+def _ranks(values: np.ndarray) -> np.ndarray:
+    order = np.argsort(values)
+    ordered = values[order]
+    rank = np.empty(len(values), np.int64)
+    rank[order] = np.cumsum(np.append(False, ordered[1:] != ordered[:-1]))
+    return rank
+
+
+def suffix_ranks(data: np.ndarray, begin: np.ndarray, count: np.ndarray, length: int = LENGTH) -> np.ndarray:
+    """Ranks, by their first ``length`` bytes, of the suffixes at ``count`` places from each ``begin`` on.
 
-    Prefix doubling. ``ends`` holds for each position where its text ends; what reaches
-    beyond is ranked by the end, so no match crosses texts.
+    Prefix doubling: the rank of a string is that of the pair of ranks of its two parts. A
+    level holds only the places that the next one asks for, all of them inside the text.
     """
-    n = len(data)
-    at = np.arange(n)
-    rank, known = data.astype(np.int64) + 1, 1
-    while known < length:
-        step = min(known, length - known)
-        ahead = at + step
-        inside = ahead < ends
-        second = np.zeros(n, np.int64)
-        second[inside] = rank[ahead[inside]]
-        pair = rank * (n + 258) + second
-        _, rank = np.unique(pair, return_inverse=True)
-        rank = rank.astype(np.int64) + 1
-        known += step
+    sizes = [1]
+    while 2 * sizes[-1] < length:
+        sizes.append(2 * sizes[-1])
+    sizes.append(length)
+    beyond = {length: 0}  # how far a level reaches past the last suffix
+    for small, large in zip(sizes[-2::-1], sizes[:0:-1], strict=True):
+        beyond[small] = beyond[large] + large - small
+    first = sizes.index(min(8, sizes[-2]))
+
+    def places(size: int) -> tuple[np.ndarray, np.ndarray]:
+        n = np.where(count > 0, count + beyond[size], 0)
+        head = np.cumsum(n) - n
+        return n, head
+
+    n, head = places(sizes[first])
+    at = np.repeat(begin - head, n) + np.arange(n.sum())
+    word = np.zeros(len(at), np.uint64)
+    for k in range(sizes[first]):
+        word = (word << np.uint64(8)) | data[at + k]
+    rank = _ranks(word)
+    for small, large in zip(sizes[first:-1], sizes[first + 1 :], strict=True):
+        m, ahead = places(large)
+        at = np.repeat(head - ahead, m) + np.arange(m.sum())
+        rank = _ranks(rank[at] * (len(data) + 1) + rank[at + large - small])
+        head = ahead
     return rank
 
 
@@ -169,19 +191,18 @@ def _compare(keep: str):
         size = np.array([len(c) for c in cells])
         ends = np.cumsum(size)
         data = np.frombuffer(b"".join(cells), np.uint8)
-        owner = np.repeat(np.arange(len(cells)), size)
-        rank = suffix_ranks(data, ends[owner])
-        offset = np.arange(len(data)) - (ends - size)[owner]
-        window = (offset <= left[owner]) & (offset + LENGTH <= size[owner]) & (offset + LENGTH >= left[owner] + ANCHOR)
-        own, rank, offset = owner[window], rank[window], offset[window]
+        count = np.maximum(np.minimum(left, size - LENGTH) + 1, 0)  # windows that hold the anchor
+        own = np.repeat(np.arange(len(cells)), count)
+        offset = np.arange(len(own)) - np.repeat(np.cumsum(count) - count, count)
+        rank = suffix_ranks(data, ends - size, count)
         # Windows of one anchor at one place of it: matches elsewhere have other anchors' groups.
         rank = (group[own] * (2 * SIDE + 2) + offset - left[own] + SIDE) * (len(data) + 2) + rank
         earlier, later = previous_factor(rank, order[own])
         flags = earlier | later if keep == "none" else earlier
         who, first, last = _runs(flags, own, offset)
         yield pa.RecordBatch.from_arrays(
-            [table.column("context").combine_chunks().take(pa.array(who)), pa.array((first - left[who]).astype(np.int32)), pa.array((last + LENGTH - left[who]).astype(np.int32))],
-            ["context", "from", "to"],
+            [*(table.column(c).combine_chunks().take(pa.array(who)) for c in ("anchor", "context")), pa.array((first - left[who]).astype(np.int32)), pa.array((last + LENGTH - left[who]).astype(np.int32))],
+            ["anchor", "context", "from", "to"],
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -242,7 +263,7 @@ def find(docs: DataFrame, keep: str = "none", with_text: bool = False) -> DataFr
     anchors = materialise(texts.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchor_rows, "id bigint, mark int, pos int, left int, right int, anchor bigint, context bigint"), "anchors")
     # One row for each context: how often it stands, and where first.
     place = F.struct("id", "mark", "pos", "left", "right")
-    contexts = anchors.groupBy("context").agg(F.min("anchor").alias("anchor"), F.count(F.lit(1)).alias("n"), F.min(place).alias("rep"))
+    contexts = anchors.groupBy(*BOTH).agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("rep"))
     contexts = materialise(contexts, "contexts")
     more = contexts.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
     wanted = contexts.join(more, "anchor").select("anchor", "context", F.ceil(F.col("kinds") / CONTEXTS).alias("blocks"), "rep.*")
@@ -252,14 +273,14 @@ def find(docs: DataFrame, keep: str = "none", with_text: bool = False) -> DataFr
     blocks = F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))
     meeting = cells.withColumn("own", F.pmod(F.xxhash64("context"), F.col("blocks")).cast("int")).withColumn("other", F.explode(blocks))
     meeting = meeting.withColumns({"low": F.least("own", "other"), "high": F.greatest("own", "other")}).drop("own", "other", "blocks")
-    met = meeting.repartition("anchor", "low", "high").sortWithinPartitions("anchor", "low", "high").mapInArrow(_compare(keep), "context bigint, from int, to int")
+    met = meeting.repartition("anchor", "low", "high").sortWithinPartitions("anchor", "low", "high").mapInArrow(_compare(keep), "anchor bigint, context bigint, from int, to int")
     met = met.withColumn("but_first", F.lit(False))
-    whole = contexts.where("n > 1").select("context", (-F.col("rep.left")).alias("from"), (F.col("rep.right") + ANCHOR).alias("to"), F.lit(keep == "first").alias("but_first"))
+    whole = contexts.where("n > 1").select(*BOTH, (-F.col("rep.left")).alias("from"), (F.col("rep.right") + ANCHOR).alias("to"), F.lit(keep == "first").alias("but_first"))
     covers = materialise(met.unionByName(whole), "covers")
-    spans = join_counted(anchors.select(*KEY, "pos", "context"), covers, "context")
+    spans = join_counted(anchors.select(*KEY, "pos", *BOTH), covers, BOTH)
     if keep == "first":
-        first = contexts.where("n > 1").select("context", F.struct("rep.id", "rep.mark", "rep.pos").alias("first"))
-        spans = spans.join(first, "context", "left").where(~F.col("but_first") | (F.struct(*KEY, "pos") != F.col("first")))
+        first = contexts.where("n > 1").select(*BOTH, F.struct("rep.id", "rep.mark", "rep.pos").alias("first"))
+        spans = spans.join(first, BOTH, "left").where(~F.col("but_first") | (F.struct(*KEY, "pos") != F.col("first")))
     spans = spans.groupBy(*KEY).agg(F.collect_set(F.struct((F.col("pos") + F.col("from")).alias("from"), (F.col("pos") + F.col("to")).alias("to"))).alias("spans"))
     spans = materialise(spans, "spans")
     touched = join_counted(texts, spans.select(*KEY), KEY, "left_semi").dropDuplicates(KEY).join(spans, KEY)

@@ -83,12 +83,14 @@ def test_repeated_strings_keep_first(spark):
 
 def test_suffix_ranks_and_previous_factor():
     data = np.frombuffer(b"abcabcabx" + b"abcab", np.uint8)
-    ends = np.repeat([9, 14], [9, 5])
-    rank = suffix_dedup.suffix_ranks(data, ends, 5)
-    cut = [data[i : min(i + 5, ends[i])].tobytes() for i in range(14)]
-    assert all((rank[i] == rank[j]) == (cut[i] == cut[j]) for i in range(14) for j in range(14))
-    earlier, later = suffix_dedup.previous_factor(rank, np.arange(14))
-    assert earlier.tolist() == [cut[i] in cut[:i] for i in range(14)] and later.tolist() == [cut[i] in cut[i + 1 :] for i in range(14)]
+    for length in (2, 3, 5):
+        count = np.array([9, 5, 0]) - np.array([length - 1, length - 1, 0])
+        rank = suffix_dedup.suffix_ranks(data, np.array([0, 9, 14]), count, length)
+        cut = [data[i : i + length].tobytes() for b, n in ((0, 9), (9, 5)) for i in range(b, b + n - length + 1)]
+        assert [sorted(cut).index(c) for c in cut] == [sorted(rank.tolist()).index(r) for r in rank.tolist()]
+        n = len(cut)
+        earlier, later = suffix_dedup.previous_factor(rank, np.arange(n))
+        assert earlier.tolist() == [cut[i] in cut[:i] for i in range(n)] and later.tolist() == [cut[i] in cut[i + 1 :] for i in range(n)]
 
 
 def shingles(text):
