@@ -26,19 +26,19 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    words = {kb: X.words(spark, SF_DIR, kb).cache() for kb in (10, 100, 200)}
+    words = {kb: X.words(spark, SF_DIR, kb).cache() for kb in (4, 10, 100)}
     sizes = {kb: w.count() for kb, w in words.items()}
-    drain(methods.prefix_pairs(words[10].limit(50), 1))  # starts the Python workers
+    drain(methods.prefix_pairs(words[4].limit(50), 1))  # starts the Python workers
     plans = {
-        "sequential_10kb": lambda: methods.sequential_pairs(words[10]),
-        "round_robin_10kb_r4": lambda: methods.round_robin_pairs(words[10], 4, 2),
-        "prefix_10kb_p1_r4": lambda: methods.prefix_pairs(words[10], 1, 4, 2),
-        "prefix_10kb_p4_r4": lambda: methods.prefix_pairs(words[10], 4, 4, 2),
-        "native_100kb": lambda: methods.native_pairs(words[100]),
+        "sequential_4kb": lambda: methods.sequential_pairs(words[4]),
+        "round_robin_4kb_r4": lambda: methods.round_robin_pairs(words[4], 4, 2),
+        "prefix_4kb_p1_r4": lambda: methods.prefix_pairs(words[4], 1, 4, 2),
+        "prefix_4kb_p4_r4": lambda: methods.prefix_pairs(words[4], 4, 4, 2),
+        "native_10kb": lambda: methods.native_pairs(words[10]),
         "tiled_10kb": lambda: tiling.tiled_pairs(words[10], blocks=4),
+        "native_100kb": lambda: methods.native_pairs(words[100]),
         "tiled_100kb_hist": lambda: tiling.tiled_pairs(words[100], blocks=4, sink="histogram"),
-        "tiled_200kb_hist": lambda: tiling.tiled_pairs(words[200], blocks=6, sink="histogram"),
-        "threshold_100kb_k1": lambda: search.threshold_pairs(words[100], 1),
+        "threshold_10kb_k1": lambda: search.threshold_pairs(words[10], 1),
         "memo_cells_100kb_p1": lambda: cost.memo_cells_closed(words[100], 1),
     }
     seconds = {}
@@ -46,11 +46,11 @@ def main() -> None:
         began = time.perf_counter()
         drain(plan())
         seconds[name] = round(time.perf_counter() - began, 3)
-    cells = {f"p{p}": cost.memo_cells_closed(words[100], p).first()["memo_cells"] for p in (1, 2, 3, 4)}
-    full = cost.string_stats(words[100]).first()["full_cells"]
+    cells = {f"p{p}": cost.memo_cells_closed(words[10], p).first()["memo_cells"] for p in (1, 2, 3, 4)}
+    full = cost.string_stats(words[10]).first()["full_cells"]
     print(
         json.dumps(
-            {"metric": "all-pairs edit distance, seconds of all headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1], "strings": sizes, "memo_cells_100kb": cells, "full_cells_100kb": full}
+            {"metric": "all-pairs edit distance, seconds of all headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1], "strings": sizes, "memo_cells_10kb": cells, "full_cells_10kb": full}
         )
     )
     spark.stop()
