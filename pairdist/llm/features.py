@@ -74,11 +74,9 @@ def vectors(t: tc.Texts) -> Iterator[tuple[np.ndarray, np.ndarray]]:
 class Sparse:
     """Rows of sparse vectors."""
 
-    def __init__(self, rows: list[tuple[np.ndarray, np.ndarray]]):
-        self.n = len(rows)
-        self.slot = np.concatenate([r[0] for r in rows]) if rows else np.zeros(0, np.int32)
-        self.value = np.concatenate([r[1] for r in rows]) if rows else np.zeros(0, np.float32)
-        self.row = np.repeat(np.arange(self.n), [len(r[0]) for r in rows]) if rows else np.zeros(0, np.int64)
+    def __init__(self, sizes: np.ndarray, slot: np.ndarray, value: np.ndarray):
+        self.n, self.slot, self.value = len(sizes), slot, value
+        self.row = np.repeat(np.arange(self.n, dtype=np.int32), sizes)
 
     def dot(self, weights: np.ndarray) -> np.ndarray:
         return np.bincount(self.row, self.value * weights[self.slot], self.n)

@@ -32,10 +32,9 @@ def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_LABELLED) -> tupl
     known = labels.select("doc_id", F.col("quality").cast("int").alias("quality"), F.col("toxic").cast("int").alias("toxic")).dropna()
     chosen = known.withColumn("h", F.xxhash64("doc_id", F.lit("fit"))).orderBy("h", "doc_id", "quality", "toxic").limit(rows).drop("h")
     joined = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    got = joined.mapInArrow(_vectors, "doc_id bigint, quality int, toxic int, slots array<int>, shares array<float>").toArrow()
-    order = np.argsort(got.column("doc_id").to_numpy(), kind="stable")
-    slots, shares = got.column("slots").to_pylist(), got.column("shares").to_pylist()
-    data = features.Sparse([(np.array(slots[i], np.int32), np.array(shares[i], np.float32)) for i in order])
-    ids = got.column("doc_id").to_numpy()[order]
+    got = joined.mapInArrow(_vectors, "doc_id bigint, quality int, toxic int, slots array<int>, shares array<float>").toArrow().sort_by([("doc_id", "ascending"), ("quality", "ascending"), ("toxic", "ascending")])
+    slots, shares = (got.column(c).combine_chunks() for c in ("slots", "shares"))
+    sizes = np.diff(slots.offsets.to_numpy()) if len(slots) else np.zeros(0, np.int64)
+    ids = got.column("doc_id").to_numpy()
     fold = (tc.mix(ids.astype(np.uint64), 11) % tc.U64(5)).astype(int)
-    return data, got.column("quality").to_numpy()[order], got.column("toxic").to_numpy()[order], fold
+    return features.Sparse(sizes, slots.flatten().to_numpy(), shares.flatten().to_numpy()), got.column("quality").to_numpy(), got.column("toxic").to_numpy(), fold
