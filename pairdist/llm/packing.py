@@ -16,6 +16,7 @@ and content. An empty table gives an empty result. Further columns are ignored.
 
 from __future__ import annotations
 
+import bisect
 import math
 import zlib
 from collections.abc import Iterator
@@ -31,9 +32,13 @@ from pairdist.session import materialise
 CAPACITY = 4096
 END = 1
 #: Words whose ids a worker keeps; beyond it starts anew.
-CACHED_WORDS = 600_000
+CACHED_WORDS = 500_000
+#: Words that are tokenised together.
+LEARNT = 8192
 #: Nodes that the search may open before the incumbent stands.
-NODES = 4000
+NODES = 100
+#: The nodes fall with the square of the number of lengths, as each costs more; at least four are opened.
+EFFORT = 100_000_000
 #: Undominated fillings tried at a node, and lists looked at to find them.
 FILLINGS, LOOKED_AT = 6, 400
 
@@ -61,11 +66,15 @@ class WordIds:
         self.offsets = np.zeros(1, np.int64)
 
     def learn(self, new: list[bytes]) -> None:
-        coded = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)]
-        for w in new:
-            self.at[w] = len(self.at)
-        self.ids = np.concatenate([self.ids, np.fromiter((i for c in coded for i in c), np.uint32)])
-        self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum([len(c) for c in coded])])
+        flat, sizes = [self.ids], []
+        for k in range(0, len(new), LEARNT):
+            lot = new[k : k + LEARNT]
+            coded = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in lot], add_special_tokens=False)]
+            flat.append(np.array([i for c in coded for i in c], np.uint32))
+            sizes += map(len, coded)
+        self.at.update(zip(new, range(len(self.at), len(self.at) + len(new)), strict=True))
+        self.ids = np.concatenate(flat)
+        self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(sizes)])
 
     def encode(self, t: tc.Texts) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts of a slice, each ended by END, and n + 1 offsets."""
@@ -95,14 +104,24 @@ class WordIds:
         return np.insert(flat, ends, END).astype("<u4"), offsets
 
 
+_coders: dict[str, WordIds] = {}
+
+
+def coder(path: str) -> WordIds:
+    """The coder of this worker process: what it learnt serves the tasks that follow."""
+    if path not in _coders:
+        _coders[path] = WordIds(path)
+    return _coders[path]
+
+
 def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
     """doc_id, piece, start, length and checksum of the pieces of all documents; on request their ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = WordIds(tokenizer)
+        ids_of = coder(tokenizer)
         for batch in batches:
             for t in tc.slices(batch.column("text")):
-                ids, offsets = coder.encode(t)
+                ids, offsets = ids_of.encode(t)
                 size = np.diff(offsets)
                 parts = -(-size // capacity)
                 owner = np.repeat(np.arange(t.n), parts)
@@ -124,15 +143,19 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, with_ids:
 
 def lower_bound(counts: dict[int, int], capacity: int) -> int:
     """Sequences that no packing can do without: by volume, and by pieces too long to share."""
-    total = sum(n * c for n, c in counts.items())
-    best = -(-total // capacity)
-    for k in sorted({n for n in counts if n <= capacity // 2} | {0}):
-        alone = sum(c for n, c in counts.items() if n > capacity - k)
-        halves = sum(c for n, c in counts.items() if capacity // 2 < n <= capacity - k)
-        room = halves * capacity - sum(n * c for n, c in counts.items() if capacity // 2 < n <= capacity - k)
-        small = sum(n * c for n, c in counts.items() if k <= n <= capacity // 2)
-        best = max(best, alone + halves + max(0, -(-(small - room) // capacity)))
-    return best
+    number = np.zeros(capacity + 2, np.int64)
+    for n, c in counts.items():
+        number[n + 1] = c
+    volume = np.cumsum(number * np.arange(-1, capacity + 1))  # of pieces shorter than the index
+    number = np.cumsum(number)
+    half = capacity // 2
+    k = np.arange(half + 1)  # pieces of at least k and at most half are to be shared out
+    alone = number[-1] - number[capacity - k + 1]
+    halves = number[capacity - k + 1] - number[half + 1]
+    room = halves * capacity - (volume[capacity - k + 1] - volume[half + 1])
+    small = volume[half + 1] - volume[k]
+    shared = np.maximum(0, -(-(small - room) // capacity))
+    return max(-(-int(volume[-1]) // capacity), int((alone + halves + shared).max()))
 
 
 def _times(filling: Filling, left: dict[int, int]) -> int:
@@ -146,29 +169,32 @@ def _take(filling: Filling, times: int, left: dict[int, int]) -> None:
             del left[n]
 
 
-def _best_fit(largest: int, left: dict[int, int], lengths: list[int], capacity: int) -> Filling:
+def _best_fit(largest: int, left: dict[int, int], ascending: list[int], capacity: int) -> Filling:
     """The largest piece, and always the largest further piece that fits."""
     room, out = capacity - largest, {largest: 1}
-    for n in lengths:
-        if n <= room and (have := left.get(n, 0) - out.get(n, 0)) > 0:
+    i = bisect.bisect_right(ascending, room) - 1
+    while room and i >= 0:
+        n = ascending[i]
+        if (have := left[n] - out.get(n, 0)) > 0:
             k = min(have, room // n)
             out[n] = out.get(n, 0) + k
             room -= k * n
-        if not room:
-            break
+        i = bisect.bisect_right(ascending, room, 0, i) - 1
     return tuple(out.items())
 
 
 def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[Filling, int]]:
     """Fillings and how often each is taken, largest pieces first."""
     left, out = dict(counts), []
-    lengths = sorted(left, reverse=True)
+    ascending = sorted(left)
     while left:
-        lengths = [n for n in lengths if n in left]
-        filling = _best_fit(lengths[0], left, lengths, capacity)
+        filling = _best_fit(ascending[-1], left, ascending, capacity)
         times = _times(filling, left)
         out.append((filling, times))
         _take(filling, times, left)
+        for n, _ in filling:
+            if n not in left:
+                ascending.pop(bisect.bisect_left(ascending, n))
     return out
 
 
@@ -208,7 +234,7 @@ def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODE
     incumbent = best_fit(counts, capacity)
     best, bound = sum(t for _, t in incumbent), lower_bound(counts, capacity)
     total = sum(n * c for n, c in counts.items())
-    opened = 0
+    opened, nodes = 0, min(nodes, max(4, EFFORT // max(1, len(counts)) ** 2))
     # A frame: what is left, the sequences and the fillings so far, and the choices not yet tried.
     frames: list[tuple[dict[int, int], int, tuple, list[tuple[int, Filling]]]] = []
 
