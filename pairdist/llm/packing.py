@@ -3,11 +3,13 @@
 Documents become token ids and an end mark; longer ones than a sequence are cut.
 Only the histogram of piece lengths (at most as many rows as a sequence has tokens)
 reaches the driver, where branch and bound finds fillings: around the largest piece
-left it enumerates undominated fillings, least waste first, prunes by the waste that
-a better solution could still afford, and keeps the best-fit solution as incumbent.
-A filling is taken as often as its lengths allow, so the work follows the number of
-lengths, not of pieces. Every piece then finds its place from its rank among the
-pieces of its length.
+left it enumerates undominated fillings, prunes by the waste that a better solution
+could still afford and by the lower bound of what is left, and starts from the best-fit
+solution as incumbent. All fillings and all numbers of times are choices, the greatest
+number first, so the work follows the number of lengths, not of pieces, and only the
+budget of nodes, the same for every size, ends the search early. A node does not pack
+what is left anew: the sequences of the node above are repaired. Every piece then finds
+its place from its rank among the pieces of its length.
 
 Null and empty texts are documents of the end mark alone. Repeated rows and null ids
 are pieces like any other; equal lengths are interchangeable and ranked by hash, id
@@ -17,9 +19,10 @@ and content. An empty table gives an empty result. Further columns are ignored.
 from __future__ import annotations
 
 import bisect
+import hashlib
 import math
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -35,12 +38,10 @@ END = 1
 CACHED_WORDS = 500_000
 #: Words that are tokenised together.
 LEARNT = 8192
-#: Nodes that the search may open before the incumbent stands.
-NODES = 100
-#: The nodes fall with the square of the number of lengths, as each costs more; at least four are opened.
-EFFORT = 100_000_000
-#: Undominated fillings tried at a node, and lists looked at to find them.
-FILLINGS, LOOKED_AT = 6, 400
+#: Nodes that the search may open before the incumbent stands, whatever the number of lengths.
+NODES = 4000
+#: Lists of pieces looked at before the fillings among them are tried, least waste first; each lot counts as a node.
+LOOKED_AT = 400
 
 #: Between a letter or digit and one of these the tokenizer always parts, so that both
 #: sides can be looked up alone. No part of a special token is among them.
@@ -143,9 +144,15 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, with_ids:
 
 def lower_bound(counts: dict[int, int], capacity: int) -> int:
     """Sequences that no packing can do without: by volume, and by pieces too long to share."""
-    number = np.zeros(capacity + 2, np.int64)
+    number = np.zeros(capacity + 1, np.int64)
     for n, c in counts.items():
-        number[n + 1] = c
+        number[n] = c
+    return _lower_bound(number, capacity)
+
+
+def _lower_bound(left: np.ndarray, capacity: int) -> int:
+    """The same of the pieces by length, from 0 to ``capacity``."""
+    number = np.append(0, left)
     volume = np.cumsum(number * np.arange(-1, capacity + 1))  # of pieces shorter than the index
     number = np.cumsum(number)
     half = capacity // 2
@@ -198,87 +205,234 @@ def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[Fil
     return out
 
 
-def _fillings(left: dict[int, int], capacity: int, most_waste: int) -> list[tuple[int, Filling]]:
-    """Undominated fillings around the largest piece, least waste first: (waste, filling).
+def _fillings(left: list[int], lengths: list[int], capacity: int, most_waste: Callable[[], int]) -> Iterator[list[tuple[int, Filling]]]:
+    """All undominated fillings around the largest piece, in lots: (waste, filling), least waste first within a lot.
 
     A filling is dominated if a further piece fits, or a piece could be exchanged for a
-    larger one that is left; neither can lead to fewer sequences.
+    larger one that is left; neither can lead to fewer sequences. ``lengths`` are those
+    left, ascending.
     """
-    lengths = sorted(left, reverse=True)
-    largest, found, looked = lengths[0], [], 0
-    stack: list[tuple[int, int, tuple[tuple[int, int], ...]]] = [(capacity - largest, 0, ())]
-    while stack and looked < LOOKED_AT:
+    largest, found, looked = lengths[-1], [], 0
+    stack: list[tuple[int, int, tuple[tuple[int, int], ...]]] = [(capacity - largest, len(lengths) - 1, ())]
+    while stack:
         room, i, taken = stack.pop()
         looked += 1
-        while i < len(lengths) and (lengths[i] > room or left[lengths[i]] - (lengths[i] == largest) <= 0):
-            i += 1
-        if i == len(lengths):
+        i = min(i, bisect.bisect_right(lengths, room) - 1)
+        if i >= 0 and lengths[i] == largest and left[largest] == 1:
+            i -= 1
+        if i >= 0:
+            n = lengths[i]
+            stack.append((room, i - 1, taken))
+            for k in range(1, min(room // n, left[n] - (n == largest)) + 1):
+                stack.append((room - k * n, i - 1, (*taken, (n, k))))
+        elif room <= most_waste():
             used = {largest: 1}
             for n, k in taken:
                 used[n] = used.get(n, 0) + k
-            spare = [n for n in lengths if left[n] > used.get(n, 0)]
-            dominated = any(n <= room for n in spare[-1:]) or any(m < n <= m + room for m, _ in taken for n in spare)
-            if room <= most_waste and not dominated:
+            if not room or not _dominated(room, used, taken, left, lengths):
                 found.append((room, tuple(sorted(used.items(), reverse=True))))
-            continue
-        n = lengths[i]
-        most = min(room // n, left[n] - (n == largest))
-        stack.append((room, i + 1, taken))
-        for k in range(1, most + 1):
-            stack.append((room - k * n, i + 1, (*taken, (n, k))))
-    return sorted(set(found))[:FILLINGS]
+        if looked % LOOKED_AT == 0 or not stack:
+            yield sorted(found)
+            found = []
+
+
+def _dominated(room: int, used: dict[int, int], taken: tuple, left: list[int], lengths: list[int]) -> bool:
+    """Whether a piece not used fits into the room, or in place of a smaller one."""
+    for low in (0, *(m for m, _ in taken)):
+        i = bisect.bisect_right(lengths, low)
+        while i < len(lengths) and lengths[i] <= low + room:
+            if left[lengths[i]] > used.get(lengths[i], 0):
+                return True
+            i += 1
+    return False
+
+
+class _Tail:
+    """Sequences for the pieces that a node leaves, changed in place and undone by a journal."""
+
+    def __init__(self, fillings: list[tuple[Filling, int]], capacity: int) -> None:
+        self.capacity, self.sequences = capacity, 0
+        self.times: dict[Filling, int] = {}
+        self.holding: dict[int, dict[Filling, None]] = {}
+        self.open: list[tuple[int, Filling]] = []  # (room, filling) where there is room, ascending
+        self.journal: list[tuple[Filling, int]] = []
+        for filling, times in fillings:
+            self.change(filling, times)
+
+    def change(self, filling: Filling, by: int) -> None:
+        if not filling or not by:
+            return
+        self.journal.append((filling, by))
+        self.sequences += by
+        before = self.times.get(filling, 0)
+        if before + by:
+            self.times[filling] = before + by
+        else:
+            del self.times[filling]
+        if before and before + by:
+            return
+        room = self.capacity - sum(n * k for n, k in filling)
+        if before:
+            for n, _ in filling:
+                del self.holding[n][filling]
+            if room:
+                self.open.pop(bisect.bisect_left(self.open, (room, filling)))
+        else:
+            for n, _ in filling:
+                self.holding.setdefault(n, {})[filling] = None
+            if room:
+                bisect.insort(self.open, (room, filling))
+
+    def undo(self, to: int) -> None:
+        while len(self.journal) > to:
+            filling, by = self.journal.pop()
+            self.change(filling, -by)
+            self.journal.pop()
+
+    def replace(self, filling: Filling, times: int, add: int = 0, drop: int = 0) -> None:
+        """``times`` of the sequences get a piece ``add``, lose a piece ``drop``, or both."""
+        own = dict(filling)
+        if add:
+            own[add] = own.get(add, 0) + 1
+        if drop:
+            own[drop] -= 1
+        self.change(filling, -times)
+        self.change(tuple(sorted(((n, k) for n, k in own.items() if k), reverse=True)), times)
+
+    def take(self, filling: Filling, times: int) -> None:
+        """Takes the pieces out, then dissolves as many of the roomiest sequences and shares out their pieces."""
+        same = min(times, self.times.get(filling, 0))
+        self.change(filling, -same)
+        times -= same
+        for n, k in filling:
+            need = k * times
+            while need:
+                holder = next(iter(self.holding[n]))
+                some = min(need, self.times[holder])
+                self.replace(holder, some, drop=n)
+                need -= some
+        self.dissolve(times)
+
+    def dissolve(self, sequences: int) -> None:
+        loose: dict[int, int] = {}
+        while sequences > 0 and self.open:
+            _, filling = self.open[-1]
+            some = min(sequences, self.times[filling])
+            self.change(filling, -some)
+            sequences -= some
+            for n, k in filling:
+                loose[n] = loose.get(n, 0) + k * some
+        waiting = sorted(loose)
+        while waiting:
+            n = waiting.pop()
+            number = loose.pop(n)
+            while number:
+                at = bisect.bisect_left(self.open, (n,))
+                if at < len(self.open):
+                    filling, dropped = self.open[at][1], 0
+                else:
+                    filling, dropped = self.exchange(n)
+                if not filling:
+                    k = min(number, self.capacity // n)
+                    self.change(((n, k),), number // k)
+                    number -= k * (number // k)
+                    continue
+                some = min(number, self.times[filling])
+                self.replace(filling, some, n, dropped)
+                number -= some
+                if dropped:
+                    if dropped not in loose:
+                        bisect.insort(waiting, dropped)
+                    loose[dropped] = loose.get(dropped, 0) + some
+
+    def exchange(self, n: int) -> tuple[Filling, int]:
+        """The sequence where ``n`` can stand in place of the least smaller piece, and that piece."""
+        best, where = n, ()
+        for room, filling in reversed(self.open):
+            if n - room >= best:
+                break
+            for m, _ in filling:
+                if n - room <= m < best:
+                    best, where = m, filling
+        return where, best if where else 0
 
 
 def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODES) -> list[tuple[Filling, int]]:
     """Bin completion from the best-fit incumbent on; stops at the lower bound or after ``nodes``."""
     incumbent = best_fit(counts, capacity)
     best, bound = sum(t for _, t in incumbent), lower_bound(counts, capacity)
+    if best <= bound:
+        return incumbent
     total = sum(n * c for n, c in counts.items())
-    opened, nodes = 0, min(nodes, max(4, EFFORT // max(1, len(counts)) ** 2))
-    # A frame: what is left, the sequences and the fillings so far, and the choices not yet tried.
-    frames: list[tuple[dict[int, int], int, tuple, list[tuple[int, Filling]]]] = []
-
-    def open_node(left: dict[int, int], used: int, path: tuple) -> None:
-        waste = used * capacity - (total - sum(n * c for n, c in left.items()))
-        frames.append((left, used, path, _fillings(left, capacity, (best - 1) * capacity - total - waste)[::-1]))
-
-    if best > bound:
-        open_node(dict(counts), 0, ())
+    left = np.zeros(capacity + 1, np.int64)
+    for n, c in counts.items():
+        left[n] = c
+    tail = _Tail(incumbent, capacity)
+    opened, volume, seen = 0, total, {}
+    # A frame: the choices not yet tried, the sequences so far and the filling that led here.
+    frames: list[tuple[Iterator, int, tuple[Filling, int] | None, int]] = []
+
+    def waste_left(used: int) -> int:
+        """The waste that a better solution could still afford."""
+        return (best - 1) * capacity - total - (used * capacity - (total - volume))
+
+    def choices(used: int) -> Iterator[tuple[int, Filling, int] | None]:
+        """(waste, filling, times), every filling at its greatest number of times first; None after a lot without any."""
+        lengths = np.flatnonzero(left).tolist()
+        own = left.tolist()
+        for lot in _fillings(own, lengths, capacity, lambda: waste_left(used)):
+            yield None
+            most = []
+            for waste, filling in lot:
+                times = min(own[n] // k for n, k in filling)
+                if waste:  # no more often than a better solution affords
+                    times = min(times, waste_left(used) // waste)
+                if times > 0:
+                    yield waste, filling, times
+                    most.append((waste, filling, times))
+            for waste, filling, times in most:
+                for fewer in range(times - 1, 0, -1):
+                    yield waste, filling, fewer
+
+    frames.append((choices(0), 0, None, len(tail.journal)))
     while frames and best > bound and opened < nodes:
-        left, used, path, choices = frames[-1]
-        if not choices:
-            frames.pop()
+        untried, used, _, _ = frames[-1]
+        choice = next(untried, False)
+        if choice is False or waste_left(used) < 0:
+            _, _, step, mark = frames.pop()
+            if step:
+                for n, k in step[0]:
+                    left[n] += k * step[1]
+                    volume += n * k * step[1]
+                tail.undo(mark)
             continue
-        waste, filling = choices.pop()
         opened += 1
-        so_far = used * capacity - (total - sum(n * c for n, c in left.items()))
-        times = _times(filling, left)
-        if waste:  # no more often than the waste that is left to a better solution
-            times = min(times, ((best - 1) * capacity - total - so_far) // waste)
-        if times < 1:
+        if choice is None:
             continue
-        rest = dict(left)
-        _take(filling, times, rest)
-        way = (path, filling, times)
-        if rest:
-            tail = best_fit(rest, capacity)  # every node also gives a whole solution
-            if (n := used + times + sum(t for _, t in tail)) < best:
-                best, incumbent = n, _unrolled(way) + tail
-            if best > bound and used + times + lower_bound(rest, capacity) < best:
-                open_node(rest, used + times, way)
-        elif used + times < best:
-            best, incumbent = used + times, _unrolled(way)
+        waste, filling, times = choice
+        if times * waste > waste_left(used):  # the incumbent has become better since
+            continue
+        mark = len(tail.journal)
+        for n, k in filling:
+            left[n] -= k * times
+            volume -= n * k * times
+        tail.take(filling, times)
+        used += times
+        if used + tail.sequences < best:
+            best = used + tail.sequences
+            incumbent = [step for _, _, step, _ in frames if step] + [(filling, times), *tail.times.items()]
+        state = hashlib.blake2b(left.tobytes(), digest_size=16).digest()
+        if volume and best > bound and waste_left(used) >= 0 and used < seen.get(state, used + 1) and used + _lower_bound(left, capacity) < best:
+            seen[state] = used
+            frames.append((choices(used), used, (filling, times), mark))
+        else:
+            for n, k in filling:
+                left[n] += k * times
+                volume += n * k * times
+            tail.undo(mark)
     return incumbent
 
 
-def _unrolled(way: tuple) -> list[tuple[Filling, int]]:
-    out = []
-    while way:
-        way, filling, times = way
-        out.append((filling, times))
-    return out[::-1]
-
-
 def places(fillings: list[tuple[Filling, int]]) -> np.ndarray:
     """Runs of ranks: (length, first rank, first sequence, offset), by length and rank."""
     rows, taken, sequence = [], {}, 0

@@ -256,3 +256,24 @@ def test_pipeline(spark):
     kept = {r.doc_id for r in docs.collect()}
     out = pipe.run(spark, d).collect()
     assert {r.doc_id for r in out} == kept and 100 < len(kept) < 200
+
+
+def test_packing_search_has_the_same_budget_at_every_number_of_lengths():
+    rng = random.Random(5)
+    counts = Counter(rng.randint(700, 2000) for _ in range(6000))
+    found = packing.complete(counts)
+    used = Counter()
+    for filling, times in found:
+        assert sum(n * k for n, k in filling) <= packing.CAPACITY
+        for n, k in filling:
+            used[n] += k * times
+    assert len(counts) > 1200 and used == counts
+    assert sum(t for _, t in found) <= sum(t for _, t in packing.best_fit(counts)) - 40
+
+
+def test_all_fillings_come_forth():
+    left = [0] * 101
+    for n in (60, 40, 30, 20, 11, 10, 9):
+        left[n] = 3
+    found = [f for lot in packing._fillings(left, [9, 10, 11, 20, 30, 40, 60], 100, lambda: 100) for f in lot]
+    assert {f for room, f in found if not room} == {((60, 1), (40, 1)), ((60, 1), (30, 1), (10, 1)), ((60, 1), (20, 2)), ((60, 1), (20, 1), (11, 1), (9, 1)), ((60, 1), (20, 1), (10, 2)), ((60, 1), (11, 2), (9, 2)), ((60, 1), (11, 1), (10, 2), (9, 1))}
