@@ -103,6 +103,13 @@ def test_toxicity_on_held_out_rows(spark):
     assert all(r.score < 0.5 and r.predicted == 0 for r in toxicity.apply(documents(spark, ODD), none).collect())
 
 
+def test_toxic_pair_counts_though_its_second_word_follows_no_other(spark):
+    rows = [(5, 7, 92, 0)] + [(b, w, 8, 8) for b in range(10, 30) for w in (8, 9)]
+    word, _, _, pair, ratio = toxicity.ratios(spark.createDataFrame(rows, "before int, word long, c1 long, c0 long"))
+    key = toxicity.pair_key(np.array([5], np.uint64), np.array([7], np.uint64))[0]
+    assert 7 not in word and ratio[pair == key][0] > 0
+
+
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{{}}</style><script>var t="</p>";</script></head><body>
 <header>Site</header><nav><ul><li><a href=x>Home</a></li></ul></nav><div class="ad">Buy now, a long advert text that goes on and on.</div>
 <article><h1>Head&amp;line</h1><p>First  paragraph with <b>bold</b> and a<br>break.<div class="sidebar">Related stories here</div>
