@@ -188,6 +188,8 @@ _FULL = _with(ENGLISH, _CHUNKS, _CHUNK_WORDS, then="SELECT a.scope, CAST(levensh
 for _m in ("tiled", "native"):
     _add(f"full_text_{_m}_chunks_hist", lambda spark, d, m=_m: search.histogram(X.full_text(spark, d, m, 10, most=3), "scope"), _FULL)
 _add("full_text_chunks_hist", lambda spark, d: search.histogram(X.full_text(spark, d, "prefix", 10, most=3), "scope"), _FULL)
+for _m in ("tiled", "native", "prefix"):
+    _add(f"full_text_{_m}_all_chunks_hist", lambda spark, d, m=_m: search.histogram(X.full_text(spark, d, m, 10), "scope"))
 _add("method_mismatches", lambda spark, d: cost.mismatches(methods.prefix_pairs(parts(spark, d), 2), methods.native_pairs(parts(spark, d))), "SELECT CAST(0 AS BIGINT) AS mismatches")
 _add(
     "one_prefix_group",

@@ -221,3 +221,29 @@ def test_new_strings_on_a_stream(spark, tmp_path):
     q = patterns.new_strings(stream, "s", "5 days").writeStream.format("memory").queryName("new_strings").trigger(availableNow=True).start()
     q.awaitTermination()
     assert sorted(r.s for r in spark.table("new_strings").collect()) == ["a", "b"]
+
+
+def plain_histogram(scopes):
+    found = {}
+    for scope, strings in scopes.items():
+        for i, s in enumerate(own := sorted(strings)):
+            for t in own[i + 1 :]:
+                key = scope, row_distance(s, t)
+                found[key] = found.get(key, 0) + 1
+    return found
+
+
+def table_file(spark, directory, name, rows, schema):
+    spark.createDataFrame(rows, schema).coalesce(1).write.parquet(f"{directory}/{name}.parquet")
+
+
+@pytest.mark.parametrize("method", ["tiled", "native", "prefix"])
+def test_full_text_compares_every_chunk(spark, tmp_path, method):
+    rng = random.Random(4)
+    own = ["".join(rng.choices("abc", k=rng.randint(1, 5))) for _ in range(12)]
+    texts = [" ".join(rng.choices(own, k=900)) for _ in range(14)]
+    table_file(spark, tmp_path, "documents", [(i, t, "en") for i, t in enumerate(texts)], "doc_id long, text string, lang string")
+    joined = "\n".join(texts)
+    pieces = {c: set(joined[c * 10_000 : (c + 1) * 10_000].split()) for c in range(-(-len(joined) // 10_000))}
+    rows = catalog.queries()[f"full_text_{method}_all_chunks_hist"](spark, str(tmp_path)).collect()
+    assert len(pieces) > 4 and {(r.scope, r.distance): r.n for r in rows} == plain_histogram(pieces)
