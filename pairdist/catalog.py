@@ -60,6 +60,10 @@ def customers(spark: SparkSession, d: str) -> DataFrame:
     return S.distinct_strings(first, "c_name", tokenizer="value")
 
 
+def all_customers(spark: SparkSession, d: str) -> DataFrame:
+    return S.distinct_strings(T(spark, d, "customer", ["c_name"]), "c_name", tokenizer="value")
+
+
 def short_documents(spark: SparkSession, d: str) -> DataFrame:
     found = S.distinct_strings(T(spark, d, "documents", ["doc_id", "text"]), scope="doc_id")
     few = found.groupBy("scope").agg(F.count(F.lit(1)).alias("n")).where("n <= 40").select("scope")
@@ -299,8 +303,8 @@ _add(
 )
 
 
-def _labels(spark: SparkSession, d: str) -> DataFrame:
-    near = search.nearest(methods.native_pairs(customers(spark, d)))
+def _labels(spark: SparkSession, d: str, strings: Query = customers) -> DataFrame:
+    near = search.nearest(methods.native_pairs(strings(spark, d)))
     people = T(spark, d, "customer", ["c_name", "c_nationkey"])
     nations = T(spark, d, "nation", ["n_nationkey", "n_name"])
     return near.join(people, F.col("s") == F.col("c_name")).join(nations, F.col("c_nationkey") == F.col("n_nationkey")).select("s", "t", "distance", F.col("n_name").alias("nation"))
@@ -312,6 +316,9 @@ _add(
     _with(CUSTOMERS, PAIRS, BOTH, f"n AS ({_NEAREST.format(1)})", then="SELECT s, t, distance, n_name AS nation FROM n JOIN customer ON c_name = s JOIN nation ON n_nationkey = c_nationkey"),
 )
 
+_add("nearest3_all_customer_names", lambda spark, d: search.nearest(methods.native_pairs(all_customers(spark, d)), 3).select("s", "t", "distance", "place"))
+_add("pair_labels_all_customers", lambda spark, d: _labels(spark, d, all_customers))
+
 # Vocabulary, functions, aggregates --------------------------------------------------------------------------------
 
 _LANG = "SELECT DISTINCT " + ALPHA.format("text") + " AS s FROM documents WHERE lang = '{}'"

@@ -247,3 +247,15 @@ def test_full_text_compares_every_chunk(spark, tmp_path, method):
     pieces = {c: set(joined[c * 10_000 : (c + 1) * 10_000].split()) for c in range(-(-len(joined) // 10_000))}
     rows = catalog.queries()[f"full_text_{method}_all_chunks_hist"](spark, str(tmp_path)).collect()
     assert len(pieces) > 4 and {(r.scope, r.distance): r.n for r in rows} == plain_histogram(pieces)
+
+
+def test_nearest_names_are_sought_among_all_customers(spark, tmp_path):
+    rng = random.Random(6)
+    people = [(100 + 10 * k, "".join(rng.choices("abc", k=6)) + f"{k:02d}", k % 3) for k in range(40)]
+    table_file(spark, tmp_path, "customer", people, "c_custkey long, c_name string, c_nationkey long")
+    table_file(spark, tmp_path, "nation", [(k, f"n{k}") for k in range(3)], "n_nationkey long, n_name string")
+    names = {name: f"n{nation}" for _, name, nation in people}
+    want = {(s, t, d, place + 1) for s in names for place, (d, t) in enumerate(sorted((row_distance(s, t), t) for t in names if t != s)[:3])}
+    run = lambda name: {tuple(r) for r in catalog.queries()[name](spark, str(tmp_path)).collect()}
+    assert run("nearest3_all_customer_names") == want
+    assert run("pair_labels_all_customers") == {(s, t, d, names[s]) for s, t, d, place in want if place == 1}
