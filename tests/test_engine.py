@@ -259,3 +259,11 @@ def test_nearest_names_are_sought_among_all_customers(spark, tmp_path):
     run = lambda name: {tuple(r) for r in catalog.queries()[name](spark, str(tmp_path)).collect()}
     assert run("nearest3_all_customer_names") == want
     assert run("pair_labels_all_customers") == {(s, t, d, names[s]) for s, t, d, place in want if place == 1}
+
+
+def test_prefix_pairs_of_every_document(spark, tmp_path):
+    rng = random.Random(8)
+    texts = {i: [f"{''.join(rng.choices('abcd', k=rng.randint(1, 4)))}" for _ in range(n)] for i, n in enumerate((5, 30, 150))}
+    table_file(spark, tmp_path, "documents", [(i, " ".join(t)) for i, t in texts.items()], "doc_id long, text string")
+    rows = catalog.queries()["pairs_prefix_all_scopes_hist"](spark, str(tmp_path)).collect()
+    assert len(set(texts[2])) > 40 and {(r.scope, r.distance): r.n for r in rows} == plain_histogram({i: set(t) for i, t in texts.items()})
