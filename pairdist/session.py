@@ -12,15 +12,19 @@ from pyspark.sql import DataFrame, SparkSession
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share, from ``spark.checkpoint.dir``.
 
-    Only where it is unset (tests on one machine) a local folder is made and set.
+    Only on one machine (master ``local``, as in tests) a folder is made where none is set;
+    on a cluster a missing setting is an error, for executors would write where nobody can read.
     """
     path = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if not path:
-        known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if known.isDefined():
-            return known.get()
-        path = os.path.join(tempfile.gettempdir(), "pairdist-checkpoints")
-        spark.sparkContext.setCheckpointDir(path)
+    if path:
+        return path
+    known = spark.sparkContext._jsc.sc().getCheckpointDir()
+    if known.isDefined():
+        return known.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    path = os.path.join(tempfile.gettempdir(), "pairdist-checkpoints")
+    spark.sparkContext.setCheckpointDir(path)
     return path
 
 
@@ -29,4 +33,13 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def discard(*written: DataFrame) -> None:
+    """Delete tables of ``materialise`` that no result still to be computed reads."""
+    for df in written:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._written_at)
+        path.getFileSystem(df.sparkSession._jsc.sc().hadoopConfiguration()).delete(path, True)
