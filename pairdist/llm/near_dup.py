@@ -2,7 +2,7 @@
 
 A text's set is its distinct shingles of lower-cased words. Its signature has
 ``SLOTS`` minima of ``BITS`` bits, cut into chunks. Two signatures that differ in at
-most ``REACH`` slots have, by pigeonhole, a chunk with at most one differing slot; for
+most ``2 * CHUNKS - 1`` slots have, by pigeonhole, a chunk with at most one differing slot; for
 each chunk every place of that error is enumerated, so such a pair shares a key. At
 the similarities asked for a pair misses every key with a chance under 1e-6 (0.85)
 or 3e-5 (0.8).
@@ -32,18 +32,17 @@ from pyspark.sql import functions as F
 from pairdist.llm import textcore as tc
 from pairdist.llm.components import components
 from pairdist.llm.sized import join_counted
-from pairdist.session import materialise
+from pairdist.session import discard, materialise
 
 SHINGLE = 5
 CHUNKS, CHUNK = 8, 5
 SLOTS, BITS = CHUNKS * CHUNK, 16
-REACH = 2 * CHUNKS - 1
 #: Differing slots up to which two signatures of a key are chained.
 NEAR = 20
 #: Members of a key that one task compares; a larger key is cut into blocks.
 KEY_MEMBERS = 16_384
 #: Shingles of a cluster that meet in one task; a larger cluster is cut into blocks.
-CLUSTER_SHINGLES = 4_000_000
+CLUSTER_SHINGLES = 500_000
 
 
 def shingle_sets(t: tc.Texts, size: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -173,23 +172,20 @@ def _chain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _packed_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The sets as 48-bit hashes, packed."""
+    """The sets as runs of 64-bit hashes."""
     for batch in batches:
         for t in tc.slices(batch.column("text")):
             shingle, offsets = shingle_sets(t)
-            packed = np.ascontiguousarray((shingle >> tc.U64(16)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6])
-            cells = pa.BinaryArray.from_buffers(pa.binary(), t.n, [None, pa.py_buffer((offsets * 6).astype(np.int32)), pa.py_buffer(packed)])
-            yield pa.RecordBatch.from_arrays([batch.column("node").slice(t.first, t.n), cells], ["node", "shingles"])
+            cells = pa.LargeBinaryArray.from_buffers(pa.large_binary(), t.n, [None, pa.py_buffer(offsets * 8), pa.py_buffer(shingle.astype("<u8"))])
+            yield pa.RecordBatch.from_arrays([batch.column("node").slice(t.first, t.n), cells.cast(pa.binary())], ["node", "shingles"])
 
 
 def _unpack(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all sets and offsets."""
-    cells = column.to_pylist()
-    sizes = np.array([len(x) // 6 for x in cells])
-    raw = np.frombuffer(b"".join(cells), np.uint8).reshape(-1, 6)
-    wide = np.zeros((len(raw), 8), np.uint8)
-    wide[:, :6] = raw
-    return wide.view("<u8").reshape(-1), np.concatenate([[0], np.cumsum(sizes)])
+    cells = column.cast(pa.large_binary()).combine_chunks()
+    _, ends, data = cells.buffers()
+    ends = np.frombuffer(ends, np.int64)[cells.offset : cells.offset + len(cells) + 1] // 8
+    return np.frombuffer(data, "<u8")[ends[0] : ends[-1]], ends - ends[0]
 
 
 def linked(flat: np.ndarray, offsets: np.ndarray, share: int) -> list[np.ndarray]:
@@ -265,6 +261,7 @@ def find(docs: DataFrame, share: int = 80) -> DataFrame:
     members = join_counted(keys, once, "key").join(classes.select("node", "signature"), "node")
     members = in_block_pairs(members, "blocks").repartition("key", "left", "right").sortWithinPartitions("key", "left", "right", "node")
     tentative = components(members.select("key", "left", "right", "node", "signature").mapInArrow(_chain, "a bigint, b bigint"))
+    discard(keys, once)
     tentative = materialise(tentative.select("node", F.col("component").alias("cluster")), "clusters")
     volume = tentative.join(classes.select("node", "n_shingles"), "node").groupBy("cluster").agg(F.ceil(F.sum("n_shingles") / CLUSTER_SHINGLES).alias("blocks"))
     texts = join_counted(rows.withColumnRenamed("doc_id", "node"), tentative.select("node"), "node")

@@ -20,7 +20,9 @@ from __future__ import annotations
 
 import bisect
 import hashlib
+import itertools
 import math
+import os
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -36,6 +38,8 @@ CAPACITY = 4096
 END = 1
 #: Words whose ids a worker keeps; beyond it starts anew.
 CACHED_WORDS = 500_000
+#: Bytes of text coded at once: more share more of their words.
+CODED_BYTES = 1 << 20
 #: Words that are tokenised together.
 LEARNT = 8192
 #: Nodes that the search may open before the incumbent stands, whatever the number of lengths.
@@ -58,24 +62,54 @@ class WordIds:
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the cores belong to other tasks
         self.tokenizer = Tokenizer.from_file(path)
         self.clear()
 
     def clear(self) -> None:
-        self.at: dict[bytes, int] = {}
-        self.ids = np.zeros(0, np.uint32)
-        self.offsets = np.zeros(1, np.int64)
-
-    def learn(self, new: list[bytes]) -> None:
-        flat, sizes = [self.ids], []
+        # Two 64-bit hashes together stand for a word; the first is sorted.
+        self.hashes, self.checks, self.places = np.zeros(0, np.uint64), np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.ids = np.zeros(1 << 16, np.uint32)  # grows by doubling; the first ``offsets[n]`` are used
+        self.offsets = np.zeros(1 << 14, np.int64)
+
+    def learn(self, new: list[bytes], hashes: np.ndarray, checks: np.ndarray) -> np.ndarray:
+        """Adds words and returns their places."""
+        known = len(self.hashes)
+        places = np.arange(known, known + len(new))
         for k in range(0, len(new), LEARNT):
             lot = new[k : k + LEARNT]
             coded = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in lot], add_special_tokens=False)]
-            flat.append(np.array([i for c in coded for i in c], np.uint32))
-            sizes += map(len, coded)
-        self.at.update(zip(new, range(len(self.at), len(self.at) + len(new)), strict=True))
-        self.ids = np.concatenate(flat)
-        self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(sizes)])
+            sizes = np.fromiter(map(len, coded), np.int64, len(coded))
+            ends = self.offsets[known] + np.cumsum(sizes)
+            self.ids = _roomy(self.ids, int(ends[-1]))
+            self.offsets = _roomy(self.offsets, known + len(lot) + 1)
+            self.ids[self.offsets[known] : ends[-1]] = np.fromiter(itertools.chain.from_iterable(coded), np.uint32, int(sizes.sum()))
+            self.offsets[known + 1 : known + 1 + len(lot)] = ends
+            known += len(lot)
+        order = np.argsort(hashes)
+        at = np.searchsorted(self.hashes, hashes[order])
+        self.hashes, self.checks, self.places = (np.insert(held, at, x[order]) for held, x in ((self.hashes, hashes), (self.checks, checks), (self.places, places)))
+        return places
+
+    def index(self, words: pa.BinaryArray) -> np.ndarray:
+        """Places of the words in the store; Arrow finds the distinct ones, and Python sees only the new."""
+        coded = words.dictionary_encode()
+        kinds = coded.dictionary
+        _, ends, letters = kinds.buffers()
+        ends = np.frombuffer(ends, np.int32)[: len(kinds) + 1] if len(kinds) else np.zeros(1, np.int32)
+        letters = np.frombuffer(letters, np.uint8)[: ends[-1]] if ends[-1] else np.zeros(0, np.uint8)
+        both = [tc.span_hash(tc.sums(letters ^ np.uint8(turn)), ends[:-1], ends[1:]) for turn in (0, 0xFF)]
+        if not len(self.hashes):
+            place, new = np.zeros(len(kinds), np.int64), np.arange(len(kinds))
+        else:
+            at = np.minimum(np.searchsorted(self.hashes, both[0]), len(self.hashes) - 1)
+            place, new = self.places[at], np.flatnonzero((self.hashes[at] != both[0]) | (self.checks[at] != both[1]))
+        if len(new):
+            if len(self.hashes) and len(self.hashes) + len(new) > CACHED_WORDS:
+                self.clear()
+                return self.index(words)
+            place[new] = self.learn(kinds.take(pa.array(new)).to_pylist(), both[0][new], both[1][new])
+        return place[np.asarray(coded.indices)]
 
     def encode(self, t: tc.Texts) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts of a slice, each ended by END, and n + 1 offsets."""
@@ -84,25 +118,24 @@ class WordIds:
             data = tc.LOWER[data]  # the tokenizer lowers what is no special token
         gaps = np.flatnonzero(_ALNUM[data[:-1]] & _APART[data[1:]]) + 1
         t = t._replace(data=np.insert(data, gaps, 32), offsets=t.offsets + np.searchsorted(gaps, t.offsets, "left"))
-        words: list[bytes] = []
-        sizes = np.zeros(t.n, np.int64)
-        for i in range(t.n):
-            own = t.piece(i).split()
-            sizes[i] = len(own)
-            words += own
-        new = list(set(words).difference(self.at))
-        if len(self.at) + len(new) > CACHED_WORDS and self.at:
-            self.clear()
-            new = list(set(words))
-        if new:
-            self.learn(new)
-        index = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
+        w = tc.words(t)
+        ends = np.append(0, np.cumsum(w.end - w.start))
+        letters = t.data[~tc.WHITE[t.data]]  # white space parts words and stands in none
+        index = self.index(pa.BinaryArray.from_buffers(pa.binary(), len(w.start), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(letters)]))
         first, size = self.offsets[index], self.offsets[index + 1] - self.offsets[index]
-        before = np.concatenate([[0], np.cumsum(size)])
-        flat = self.ids[np.repeat(first - before[:-1], size) + np.arange(before[-1])]
-        ends = before[np.cumsum(sizes)]
-        offsets = np.concatenate([[0], ends + np.arange(1, t.n + 1)])
-        return np.insert(flat, ends, END).astype("<u4"), offsets
+        before = np.append(0, np.cumsum(size))
+        ends = before[np.searchsorted(w.text, np.arange(t.n), "right")]
+        offsets = np.append(0, ends + np.arange(1, t.n + 1))
+        flat = np.full(offsets[-1], END, "<u4")
+        inside = np.ones(len(flat), bool)
+        inside[offsets[1:] - 1] = False
+        flat[inside] = self.ids[np.repeat(first - before[:-1], size) + np.arange(before[-1])]
+        return flat, offsets
+
+
+def _roomy(held: np.ndarray, least: int) -> np.ndarray:
+    """``held`` with room for at least ``least`` items."""
+    return held if least <= len(held) else np.append(held, np.zeros(max(least, 2 * len(held)) - len(held), held.dtype))
 
 
 _coders: dict[str, WordIds] = {}
@@ -121,7 +154,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, with_ids:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids_of = coder(tokenizer)
         for batch in batches:
-            for t in tc.slices(batch.column("text")):
+            for t in tc.slices(batch.column("text"), CODED_BYTES):
                 ids, offsets = ids_of.encode(t)
                 size = np.diff(offsets)
                 parts = -(-size // capacity)

@@ -126,14 +126,15 @@ def apply(docs: DataFrame, model: Model, keep_at: float = KEEP_AT) -> DataFrame:
 
 
 def accepted(docs: DataFrame, model: Model, keep_at: float = KEEP_AT) -> DataFrame:
-    """The rows of ``docs`` that are kept, whole."""
-    shared, columns = docs.sparkSession.sparkContext.broadcast(model), docs.columns
+    """The rows of ``docs`` that are kept, whole; only their texts travel to Python, and only verdicts back."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
 
-    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for t in tc.slices(batch.column("text")):
-                p = shared.value.probability(features.linear(t, shared.value.weights))
-                good = ~base_counts(t)["base_failed"] & (p >= keep_at)
-                yield batch.slice(t.first, t.n).filter(pa.array(good))
+    @F.arrow_udf("boolean")
+    def good(texts: pa.Array) -> pa.Array:
+        verdicts = [np.zeros(0, bool)]
+        for t in tc.slices(texts):
+            p = shared.value.probability(features.linear(t, shared.value.weights))
+            verdicts.append(~base_counts(t)["base_failed"] & (p >= keep_at))
+        return pa.array(np.concatenate(verdicts))
 
-    return docs.select(*columns).mapInArrow(choose, docs.schema)
+    return docs.where(good(F.col("text")))

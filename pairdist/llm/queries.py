@@ -8,8 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from pairdist.llm import decontaminate, html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, suffix_dedup, toxicity
 
+from pairdist.session import small_batches
+
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

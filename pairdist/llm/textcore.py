@@ -1,8 +1,8 @@
 """Vectorised text primitives over Arrow string batches.
 
 Texts stay UTF-8 bytes in one buffer; words, windows and n-grams are found with
-numpy over the whole slice, so no Python code runs per word. A slice holds a few
-MB of text (or one longer text), which bounds the memory of a worker.
+numpy over the whole slice, so no Python code runs per word. A slice holds half
+a MB of text (or one longer text), which bounds the memory of a worker.
 """
 
 from __future__ import annotations
@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Bytes of text handled at once; one longer text is still handled whole.
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
 
 U64 = np.uint64
 _BASE = U64(0x9E3779B97F4A7C4B)  # 3 modulo 8, so that differences of powers keep few factors of two
@@ -142,11 +142,6 @@ def windows(hashes: np.ndarray, text: np.ndarray, n: int, seed: int = 0) -> tupl
     return mix(total, seed + n), whole
 
 
-def per_text(values: np.ndarray, text: np.ndarray, n: int) -> np.ndarray:
-    """Sum of values of each text."""
-    return np.bincount(text, values, n) if len(text) else np.zeros(n)
-
-
 def count(text: np.ndarray, n: int) -> np.ndarray:
     return np.bincount(text, minlength=n).astype(np.int64) if len(text) else np.zeros(n, np.int64)
 
