@@ -18,6 +18,8 @@ from pairdist.llm import textcore as tc
 SLOTS = 1 << 13
 BLOCKS = ("word", "pair", "char3", "char4")
 DIMENSIONS = SLOTS * len(BLOCKS)
+#: Entries of sparse rows that are multiplied at once.
+PART = 1 << 19
 
 
 def _slot(hashes: np.ndarray, block: int) -> np.ndarray:
@@ -78,11 +80,21 @@ class Sparse:
         self.n, self.slot, self.value = len(sizes), slot, value
         self.row = np.repeat(np.arange(self.n, dtype=np.int32), sizes)
 
+    def _parts(self) -> Iterator[slice]:
+        """Entries in parts, so that what a product needs besides the rows stays small."""
+        return (slice(a, a + PART) for a in range(0, len(self.slot), PART))
+
     def dot(self, weights: np.ndarray) -> np.ndarray:
-        return np.bincount(self.row, self.value * weights[self.slot], self.n)
+        out = np.zeros(self.n)
+        for x in self._parts():
+            out += np.bincount(self.row[x], self.value[x] * weights[self.slot[x]], self.n)
+        return out
 
     def back(self, residual: np.ndarray) -> np.ndarray:
-        return np.bincount(self.slot, self.value * residual[self.row], DIMENSIONS)
+        out = np.zeros(DIMENSIONS)
+        for x in self._parts():
+            out += np.bincount(self.slot[x], self.value[x] * residual[self.row[x]], DIMENSIONS)
+        return out
 
 
 def descend(gradient, start: np.ndarray, steps: int, rate: float) -> np.ndarray:

@@ -24,7 +24,8 @@ import itertools
 import math
 import os
 import zlib
-from collections.abc import Callable, Iterator
+from array import array
+from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -238,7 +239,7 @@ def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[Fil
     return out
 
 
-def _fillings(left: list[int], lengths: list[int], capacity: int, most_waste: Callable[[], int]) -> Iterator[list[tuple[int, Filling]]]:
+def _fillings(left: Sequence[int], lengths: Sequence[int], capacity: int, most_waste: Callable[[], int]) -> Iterator[list[tuple[int, Filling]]]:
     """All undominated fillings around the largest piece, in lots: (waste, filling), least waste first within a lot.
 
     A filling is dominated if a further piece fits, or a piece could be exchanged for a
@@ -269,7 +270,7 @@ def _fillings(left: list[int], lengths: list[int], capacity: int, most_waste: Ca
             found = []
 
 
-def _dominated(room: int, used: dict[int, int], taken: tuple, left: list[int], lengths: list[int]) -> bool:
+def _dominated(room: int, used: dict[int, int], taken: tuple, left: Sequence[int], lengths: Sequence[int]) -> bool:
     """Whether a piece not used fits into the room, or in place of a smaller one."""
     for low in (0, *(m for m, _ in taken)):
         i = bisect.bisect_right(lengths, low)
@@ -390,14 +391,15 @@ class _Tail:
         return where, best if where else 0
 
 
-def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODES) -> list[tuple[Filling, int]]:
-    """Bin completion from the best-fit incumbent on; stops at the lower bound or after ``nodes``."""
+def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int | None = NODES) -> list[tuple[Filling, int]]:
+    """Bin completion from the best-fit incumbent on; stops at the lower bound or after ``nodes`` (None: at the proof of the optimum)."""
     incumbent = best_fit(counts, capacity)
     best, bound = sum(t for _, t in incumbent), lower_bound(counts, capacity)
     if best <= bound:
         return incumbent
     total = sum(n * c for n, c in counts.items())
-    left = np.zeros(capacity + 1, np.int64)
+    # One array for all frames: whenever a frame goes on, it is as the frame left it.
+    left = array("q", bytes(8 * (capacity + 1)))
     for n, c in counts.items():
         left[n] = c
     tail = _Tail(incumbent, capacity)
@@ -411,13 +413,12 @@ def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODE
 
     def choices(used: int) -> Iterator[tuple[int, Filling, int] | None]:
         """(waste, filling, times), every filling at its greatest number of times first; None after a lot without any."""
-        lengths = np.flatnonzero(left).tolist()
-        own = left.tolist()
-        for lot in _fillings(own, lengths, capacity, lambda: waste_left(used)):
+        lengths = array("i", np.flatnonzero(np.frombuffer(left, np.int64)).astype(np.int32).tobytes())
+        for lot in _fillings(left, lengths, capacity, lambda: waste_left(used)):
             yield None
             most = []
             for waste, filling in lot:
-                times = min(own[n] // k for n, k in filling)
+                times = min(left[n] // k for n, k in filling)
                 if waste:  # no more often than a better solution affords
                     times = min(times, waste_left(used) // waste)
                 if times > 0:
@@ -428,7 +429,7 @@ def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODE
                     yield waste, filling, fewer
 
     frames.append((choices(0), 0, None, len(tail.journal)))
-    while frames and best > bound and opened < nodes:
+    while frames and best > bound and (nodes is None or opened < nodes):
         untried, used, _, _ = frames[-1]
         choice = next(untried, False)
         if choice is False or waste_left(used) < 0:
@@ -455,7 +456,7 @@ def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODE
             best = used + tail.sequences
             incumbent = [step for _, _, step, _ in frames if step] + [(filling, times), *tail.times.items()]
         state = hashlib.blake2b(left.tobytes(), digest_size=16).digest()
-        if volume and best > bound and waste_left(used) >= 0 and used < seen.get(state, used + 1) and used + _lower_bound(left, capacity) < best:
+        if volume and best > bound and waste_left(used) >= 0 and used < seen.get(state, used + 1) and used + _lower_bound(np.frombuffer(left, np.int64), capacity) < best:
             seen[state] = used
             frames.append((choices(used), used, (filling, times), mark))
         else:

@@ -271,6 +271,43 @@ def test_packing_search_has_the_same_budget_at_every_number_of_lengths():
     assert sum(t for _, t in found) <= sum(t for _, t in packing.best_fit(counts)) - 40
 
 
+def test_search_to_the_end_finds_the_optimum_and_beats_best_fit():
+    rng = np.random.default_rng(3)
+    won = 0
+    for _ in range(40):
+        lengths, number = np.unique(rng.integers(15, 60, 16), return_counts=True)
+        counts = dict(zip(lengths.tolist(), number.tolist(), strict=True))
+        size = lambda fillings: sum(t for _, t in fillings)
+        exact = size(packing.complete(counts, 100, nodes=None))
+        assert packing.lower_bound(counts, 100) <= exact <= size(packing.best_fit(counts, 100))
+        assert exact == fewest(np.repeat(lengths, number).tolist()[::-1], 100)
+        won += exact < size(packing.best_fit(counts, 100))
+    assert won
+    lengths, number = np.unique(rng.choice(rng.choice(np.arange(300, 3000), 1050, False), 3000), return_counts=True)
+    counts = dict(zip(lengths.tolist(), number.tolist(), strict=True))
+    assert len(counts) > 900 and size(packing.complete(counts)) < size(packing.best_fit(counts))
+
+
+def fewest(lengths, capacity):
+    """The fewest sequences, by trying all placements of pieces in descending order."""
+    best = len(lengths)
+
+    def place(i, rooms):
+        nonlocal best
+        if len(rooms) >= best:
+            return
+        if i == len(lengths):
+            best = len(rooms)
+            return
+        for room in set(rooms):
+            if room >= lengths[i]:
+                place(i + 1, sorted([*rooms[: rooms.index(room)], *rooms[rooms.index(room) + 1 :], room - lengths[i]]))
+        place(i + 1, sorted([*rooms, capacity - lengths[i]]))
+
+    place(0, [])
+    return best
+
+
 def test_all_fillings_come_forth():
     left = [0] * 101
     for n in (60, 40, 30, 20, 11, 10, 9):

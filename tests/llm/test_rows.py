@@ -103,11 +103,58 @@ def test_toxicity_on_held_out_rows(spark):
     assert all(r.score < 0.5 and r.predicted == 0 for r in toxicity.apply(documents(spark, ODD), none).collect())
 
 
-def test_toxic_pair_counts_though_its_second_word_follows_no_other(spark):
-    rows = [(5, 7, 92, 0)] + [(b, w, 8, 8) for b in range(10, 30) for w in (8, 9)]
-    word, _, _, pair, ratio = toxicity.ratios(spark.createDataFrame(rows, "before int, word long, c1 long, c0 long"))
-    key = toxicity.pair_key(np.array([5], np.uint64), np.array([7], np.uint64))[0]
-    assert 7 not in word and ratio[pair == key][0] > 0
+def plain_ratios(training, texts):
+    """The same models from plain dictionaries: the measure of each text."""
+    cut = lambda text: "".join(c if ord(c) > 127 or c.isalnum() else " " for c in text).lower().split()
+    seen = Counter(w for text, _ in training for w in cut(text))
+    name = lambda text: [w if seen[w] >= toxicity.RARE_WORD else "*" for w in cut(text)]
+    pairs = {c: Counter() for c in (0, 1)}
+    for text, y in training:
+        words = name(text)
+        pairs[y].update(zip(["^", *words], words, strict=False))
+    both = pairs[0] + pairs[1]
+    cont = {c: Counter(w for _, w in held) for c, held in (*pairs.items(), (2, both))}
+    times = lambda held, n: sum(v == n for v in held.values())
+    d = {c: toxicity.discount(times(held, 1), times(held, 2)) for c, held in pairs.items()}
+    e = {c: toxicity.discount(times(held, 1), times(held, 2)) for c, held in cont.items()}
+
+    def alone(c, w):
+        lower = alone(2, w) if c < 2 else 1 / (len(cont[2]) + 1)
+        return (max(cont[c][w] - e[c], 0) + e[c] * len(cont[c]) * lower) / sum(cont[c].values())
+
+    def after(c, a, w):
+        n = sum(v for (x, _), v in pairs[c].items() if x == a)
+        own = lambda k: max(pairs[c][k] - d[c], 0) if both[k] >= toxicity.RARE_PAIR else 0
+        rest = sum(own(k) for k in pairs[c] if k[0] == a)
+        return own((a, w)) / n + (1 - rest / n) * alone(c, w) if n else alone(c, w)
+
+    out = []
+    for text in texts:
+        words = name(text)
+        r = [np.log(after(1, a, w) / after(0, a, w)) for a, w in zip(["^", *words], words, strict=False)]
+        k = toxicity.WINDOW
+        out.append(max((sum(r[i : i + k]) / k for i in range(max(1, len(r) - k + 1))), default=0.0))
+    return out
+
+
+@pytest.mark.parametrize("broadcast", [1_000_000, 8])
+def test_toxicity_models_equal_plain_dictionaries(spark, monkeypatch, broadcast):
+    monkeypatch.setattr(toxicity, "BROADCAST", broadcast)
+    monkeypatch.setattr(toxicity, "RARE_PAIR", 4)
+    rng = np.random.default_rng(5)
+    words = [f"w{k}" for k in range(12)] + ["été", "Oaf"] + [f"rare{k}" for k in range(30)]
+    share = np.array([4.0] * 14 + [0.4] * 30)
+    texts = [" ".join(rng.choice(words, rng.integers(1, 14), p=share / share.sum())) + (" grub, oaf!" if i % 5 == 0 else "") for i in range(150)]
+    toxic = [int(i % 5 == 0) for i in range(150)]
+    labels = spark.createDataFrame([(i, 1, y) for i, y in enumerate(toxic)], "doc_id long, quality int, toxic int")
+    fold = [zlib.crc32(str(i).encode()) % 5 for i in range(150)]
+    training = sorted({(t, y) for t, y, f in zip(texts, toxic, fold, strict=True) if f in toxicity.COUNTED})
+    model = toxicity.fit(documents(spark, texts), labels)
+    assert (model.cold_words is not None) == (model.cold_pairs is not None) == (broadcast == 8)
+    asked = [*texts, "", None, "grub", "unseen words only", "été " * 300, "oaf grub oaf"]
+    got = [r.ratio for r in toxicity.apply(documents(spark, asked), model).orderBy("doc_id").collect()]
+    assert np.allclose(got, plain_ratios(training, [t or "" for t in asked]))
+    assert model.calibration[0] > 0
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{{}}</style><script>var t="</p>";</script></head><body>
