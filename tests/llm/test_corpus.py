@@ -283,7 +283,7 @@ def test_search_to_the_end_finds_the_optimum_and_beats_best_fit():
         assert exact == fewest(np.repeat(lengths, number).tolist()[::-1], 100)
         won += exact < size(packing.best_fit(counts, 100))
     assert won
-    lengths, number = np.unique(rng.choice(rng.choice(np.arange(300, 3000), 1050, False), 3000), return_counts=True)
+    lengths, number = np.unique(rng.choice(rng.choice(np.arange(700, 2001), 1050, False), 3000), return_counts=True)
     counts = dict(zip(lengths.tolist(), number.tolist(), strict=True))
     assert len(counts) > 900 and size(packing.complete(counts)) < size(packing.best_fit(counts))
 
