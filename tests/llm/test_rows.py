@@ -175,6 +175,50 @@ def test_main_text(spark):
     assert sorted((r.text, r.n_chars) for r in rows) == [("", 0), (want, len(want)), (want, len(want))]
 
 
+LONG, OTHER = "one long paragraph of text " * 8, "another paragraph with many words " * 7
+SHAPES = [
+    (f"<main><h1>T</h1><article><p>{LONG}</p><p>x</p></article><p>after it.</p></main>", ["T", LONG, "x", "after it."]),
+    (f"<div id=content><div><p>{LONG}</p></div><div><p>a shorter part of the same text</p></div></div>", [LONG, "a shorter part of the same text"]),
+    (f"<article><p>{LONG}</p></article><article><p>a second article</p></article>", [LONG, "a second article"]),
+    (f'<article class="post has-sidebar"><p>{LONG}</p></article>', [LONG]),
+    (f'<article id="search"><p>{LONG}</p></article>', [LONG]),
+    (f'<article><div class="social-history"><p>{OTHER}</p></div><p>rest</p></article>', [OTHER, "rest"]),
+    (f"<form action=x><article><p>{LONG}</p></article></form>", [LONG]),
+    (f'<article><p>{LONG}</p><div class="comments-area"><p>{OTHER}</p></div></article>', [LONG]),
+    (f"<div><a>Home</a><a>News</a></div><ul><li><a>One</a><li><a>Two</a><li><a>Three</a></ul><div><h1>Title</h1><div><p>{LONG}</p><p>{OTHER}</p><p>End.</p></div></div><div><a>x</a><a>y</a></div>", ["Title", LONG, OTHER, "End."]),
+    ("<div>" * 3000 + f"<p>{LONG}</p>" + "</b></div>" * 3000, [LONG]),
+    (f"<article><p>{LONG * 3000}</p></article>", [LONG * 3000]),
+]
+
+
+@pytest.mark.parametrize("k", range(len(SHAPES)))
+def test_shapes_of_pages(k):
+    html, want = SHAPES[k]
+    assert html_extract.main_text(f"<html><body>{html}</body></html>").split("\n\n") == [w.strip() for w in want]
+
+
+def test_threshold_chooses_the_region(monkeypatch):
+    html = SHAPES[8][0]
+    assert "Home" not in html_extract.main_text(html)
+    monkeypatch.setattr(html_extract, "threshold", lambda values: 0.0)
+    assert "Home" in html_extract.main_text(html)
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.floats(0, 500), min_size=1, max_size=30), st.floats(0.4, 3))
+def test_smoothing_and_threshold_equal_plain_sums(values, sigma):
+    reach, n = max(1, int(3 * sigma)), len(values)
+    plain = []
+    for i in range(n):
+        near = [(np.exp(-0.5 * ((j - i) / sigma) ** 2), values[j]) for j in range(max(0, i - reach), min(n, i + reach + 1))]
+        plain.append(sum(w * v for w, v in near) / sum(w for w, _ in near))
+    assert np.allclose(html_extract.smoothed(np.array(values), sigma), plain)
+    cut = html_extract.threshold(np.array(values))
+    assert min(values) <= cut <= max(values)
+    low, high = [v for v in values if v < cut], [v for v in values if v >= cut]
+    assert high and (not low or abs((np.mean(low) + np.mean(high)) / 2 - cut) < 1e-6 + 0.02 * max(values))
+
+
 ASSIGN = re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 
 
