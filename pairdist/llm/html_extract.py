@@ -4,15 +4,15 @@ The standard library's parser gives events; text between two block-level tags is
 line. A line's text-to-tag ratio (its characters over the tags met since the line
 before) is smoothed with a Gaussian, and a two-means threshold parts the lines into
 content and the rest. The content lines choose the region: from the page downwards, the
-container that holds nearly all of their text, as long as no content line and no heading
-stays behind. An ``article`` or ``main`` is returned whole; in any other region, whatever
-stands from the part that holds its first content line to the one that holds its last is,
-and all lines of its own.
+container that holds nearly all of their text, as long as no content line, no heading and,
+below the body, no paragraph stays behind. All lines of its own are returned, and whatever
+stands from the part that holds its first content line (below the body: paragraph) to the
+one that holds its last.
 
 Names of tags and classes are priors. Menus, footers, sidebars, scripts and the like never
 count. Forms, headers and elements whose class, id or role consists of such words do not
-count either, unless they hold an article and most of the content text. Articles are
-preferred as long as they hold a fair share of the content text.
+count either, unless they hold an article and most of the content text. Where articles
+hold a fair share of the content text, they are the region, all of them and whole.
 
 Null and empty pages give an empty text, as do pages without a line of text. Markup
 that is never closed ends with its parent. Repeated rows and ties (the first region
@@ -83,6 +83,7 @@ class Line(NamedTuple):
     node: int  # innermost container or doubtful element
     dropped: bool
     heading: bool
+    paragraph: bool
 
 
 class _Lines(HTMLParser):
@@ -91,7 +92,7 @@ class _Lines(HTMLParser):
     def __init__(self) -> None:
         super().__init__(convert_charrefs=True)
         self.stack: list[tuple[str, bool, int]] = [("", False, 0)]  # open elements: tag, dropped, node
-        self.parent, self.doubtful, self.section = [0], [False], [False]
+        self.parent, self.doubtful, self.section, self.outer = [0], [False], [False], [True]
         self.open: Counter[str] = Counter()
         self.inside: list[Counter[str]] = [Counter()]  # open elements within each open container
         self.unseen = self.headings = self.tags = 0
@@ -104,7 +105,7 @@ class _Lines(HTMLParser):
             self.parts = []
             if text:
                 _, dropped, node = self.stack[-1]
-                self.lines.append(Line(text, self.tags, node, dropped, self.headings > 0))
+                self.lines.append(Line(text, self.tags, node, dropped, self.headings > 0, self.inside[-1]["p"] > 0))
                 self.tags = 0
 
     def push(self, tag: str, dropped: bool, node: int) -> None:
@@ -141,6 +142,7 @@ class _Lines(HTMLParser):
             self.parent.append(node)
             self.doubtful.append(doubtful)
             self.section.append(tag in SECTIONS)
+            self.outer.append(tag == "body")
             node = len(self.parent) - 1
         self.push(tag, dropped or tag in DROPPED, node)
 
@@ -217,7 +219,7 @@ def _below(parent: list[int], own: list[bool]) -> np.ndarray:
     return np.array(out)
 
 
-def _chosen(lines: list[Line], parent: list[int], section: list[bool], doubtful: list[bool], sigma: float) -> list[str]:
+def _chosen(lines: list[Line], parent: list[int], section: list[bool], doubtful: list[bool], outer: list[bool], sigma: float) -> list[str]:
     """The texts of the region that the content lines choose."""
     node = np.array([line.node for line in lines])
     size = np.array([len(line.text) for line in lines], float)
@@ -236,24 +238,24 @@ def _chosen(lines: list[Line], parent: list[int], section: list[bool], doubtful:
     content = seen & (even >= threshold(even[seen]))
     inside = _below(parent, section)[node]
     if size[content & inside].sum() >= FAIR * size[content].sum():
-        seen, content = seen & inside, content & inside
-    held, lead = mass(content), mass(seen & (content | np.array([line.heading for line in lines])))
+        return [lines[i].text for i in np.flatnonzero(seen & inside)]
+    lead = seen & (content | np.array([line.heading for line in lines]))
+    text = lead | (seen & np.array([line.paragraph for line in lines]))
+    held, led, said = mass(content), mass(lead), mass(text)
     children: dict[int, list[int]] = {}
     for n in range(1, len(parent)):
         children.setdefault(parent[n], []).append(n)
     region = 0
-    while not section[region] and region in children:
+    while region in children:
         best = max(children[region], key=lambda n: (held[n], -n))
-        if held[best] < NEARLY_ALL * held[region] or lead[best] < lead[region]:
+        if held[best] < NEARLY_ALL * held[region] or led[best] < led[region] or (said[best] < said[region] and not outer[region]):
             break
         region = best
     part = _parts(parent, region)[node]
     own = seen & (part >= 0)
-    if not section[region]:
-        at = np.flatnonzero(content & own)
-        first, last = at[0], at[-1]
-        reach = np.arange(len(lines))
-        own &= ((reach >= first) & (reach <= last)) | np.isin(part, [part[first], part[last], region])
+    at = np.flatnonzero((content if outer[region] else text) & own)
+    reach = np.arange(len(lines))
+    own &= ((reach >= at[0]) & (reach <= at[-1])) | np.isin(part, [part[at[0]], part[at[-1]], region])
     return [lines[i].text for i in np.flatnonzero(own)]
 
 
@@ -272,7 +274,7 @@ def main_text(html: str | None, sigma: float = SIGMA) -> str:
     parser.close()
     if not parser.lines:
         return ""
-    return "\n\n".join(_chosen(parser.lines, parser.parent, parser.section, parser.doubtful, sigma))
+    return "\n\n".join(_chosen(parser.lines, parser.parent, parser.section, parser.doubtful, parser.outer, sigma))
 
 
 def extract(pages: DataFrame) -> DataFrame:
