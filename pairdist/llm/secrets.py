@@ -30,6 +30,8 @@ BASE = (("assign", ASSIGN, 2, 8), ("access", ACCESS, 0, 16), ("hex", HEX, 0, 32)
 OWNED = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{20,}+"
 MIXED = r"^(?=.*[0-9])(?=.*[a-z])(?=.*[A-Z])"
 
+#: What a row is known by.
+KEY = ["id", "print"]
 SPAN = "array<struct<start:bigint,rank:int,end:bigint,value:string>>"
 
 
@@ -64,15 +66,19 @@ def _listed(spans: Column, kinds: list[str]) -> Column:
     return F.array_join(F.transform(F.array_sort(spans), one), ",")
 
 
+def _maybe(text: Column) -> Column:
+    """Whether a text can hold a span at all. Every hex span lies in a run that OWNED finds."""
+    return text.rlike(ASSIGN_LIKELY) | F.contains(text, F.lit("AKIA")) | text.rlike(OWNED)
+
+
 def candidates(docs: DataFrame, repository: str = "source", owner: str = "lang") -> DataFrame:
-    """Base spans and further candidates of the rows that have any. Every hex span lies in a run that OWNED finds."""
+    """Base spans and further candidates of the rows that have any, with their id and the hash of their text."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    maybe = docs.select(F.col("doc_id"), text.alias("text"), F.col(repository).alias("repository"), F.col(owner).alias("owner")).where(
-        F.col("text").rlike(ASSIGN_LIKELY) | F.contains("text", F.lit("AKIA")) | F.col("text").rlike(OWNED)
-    )
+    held = docs.select(F.col("doc_id"), text.alias("text"), F.col(repository).alias("repository"), F.col(owner).alias("owner"))
+    maybe = held.where(_maybe(F.col("text")))
     base = F.concat(*[matches(F.col("text"), p, g, n, k) for k, (_, p, g, n) in enumerate(BASE)])
     more = F.filter(matches(F.col("text"), OWNED, 0, 20, len(BASE)), lambda s: s["value"].rlike(MIXED))
-    found = maybe.select(F.xxhash64("doc_id", "text").alias("key"), "repository", "owner", base.alias("base"), more.alias("more"))
+    found = maybe.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("print"), "repository", "owner", base.alias("base"), more.alias("more"))
     clear = F.filter("more", lambda s: ~F.exists("base", lambda b: (s["start"] < b["end"]) & (b["start"] < s["end"])))
     return found.withColumn("more", clear).where((F.size("base") > 0) | (F.size("more") > 0))
 
@@ -91,13 +97,13 @@ def ownership(found: DataFrame, most_repositories: int = 1, most_owners: int = 1
 def _judged(docs: DataFrame, repository: str, owner: str) -> DataFrame:
     """``docs`` with a struct ``_secret_scan`` of base_spans, owned_spans, n_live and n_copied."""
     found = materialise(candidates(docs, repository, owner), "secret-candidates")
-    each = found.groupBy("key").agg(F.first("base").alias("base"), F.first("more").alias("more"))
-    spans = each.select("key", F.explode(F.concat("base", "more")).alias("s"))
+    each = found.groupBy(*KEY).agg(F.first("base").alias("base"), F.first("more").alias("more"))
+    spans = each.select(*KEY, F.explode(F.concat("base", "more")).alias("s"))
     base = F.col("s.rank") < len(BASE)
     judged = (
         spans.withColumn("value", F.xxhash64("s.value"))
         .join(ownership(found), "value")
-        .groupBy("key")
+        .groupBy(*KEY)
         .agg(
             F.collect_list(F.when(base, F.col("s"))).alias("base_spans"),
             F.collect_list(F.when(~base & F.col("live"), F.col("s"))).alias("owned_spans"),
@@ -105,11 +111,15 @@ def _judged(docs: DataFrame, repository: str, owner: str) -> DataFrame:
             F.count_if(base & ~F.col("live")).alias("n_copied"),
         )
     )
-    judged = judged.select(F.col("key").alias("_secret_key"), F.struct("base_spans", "owned_spans", "n_live", "n_copied").alias("_secret_scan"))
+    judged = judged.select(F.col("id").alias("_secret_id"), F.col("print").alias("_secret_print"), F.struct("base_spans", "owned_spans", "n_live", "n_copied").alias("_secret_scan"))
     none, zero = F.array().cast(SPAN), F.lit(0).cast("long")
     empty = F.struct(none.alias("base_spans"), none.alias("owned_spans"), zero.alias("n_live"), zero.alias("n_copied"))
-    joined = docs.withColumn("_secret_key", F.xxhash64("doc_id", F.coalesce(F.col("text"), F.lit("")))).join(judged, "_secret_key", "left")
-    return joined.drop("_secret_key").withColumn("_secret_scan", F.coalesce("_secret_scan", empty))
+    # Only rows whose text can hold a span meet the table of spans; the others stay where they are.
+    text = F.coalesce(F.col("text"), F.lit(""))
+    some = docs.where(_maybe(text)).withColumn("_secret_text", F.xxhash64(text))
+    joined = some.join(judged, F.col("doc_id").eqNullSafe(F.col("_secret_id")) & (F.col("_secret_text") == F.col("_secret_print")), "left")
+    joined = joined.drop("_secret_text", "_secret_id", "_secret_print").withColumn("_secret_scan", F.coalesce("_secret_scan", empty))
+    return joined.unionByName(docs.where(~_maybe(text)).withColumn("_secret_scan", empty))
 
 
 def scan(docs: DataFrame, repository: str = "source", owner: str = "lang") -> DataFrame:
