@@ -9,7 +9,7 @@ import time
 from pyspark.sql import SparkSession
 
 from pairdist.operators import methods, search, tiling
-from pairdist.plans import cost, experiments as X
+from pairdist.plans import cost, experiments as X, planner
 from pairdist.sources.tables import drain
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -26,14 +26,15 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    words = {kb: X.words(spark, SF_DIR, kb).cache() for kb in (4, 10, 100)}
+    words = {kb: X.words(spark, SF_DIR, kb).cache() for kb in (10, 100)}
     sizes = {kb: w.count() for kb, w in words.items()}
-    drain(methods.prefix_pairs(words[4].limit(50), 1))  # starts the Python workers
+    drain(methods.prefix_pairs(words[10].limit(50), 1))  # starts the Python workers
     plans = {
-        "sequential_4kb": lambda: methods.sequential_pairs(words[4]),
-        "round_robin_4kb_r4": lambda: methods.round_robin_pairs(words[4], 4, 2),
-        "prefix_4kb_p1_r4": lambda: methods.prefix_pairs(words[4], 1, 4, 2),
-        "prefix_4kb_p4_r4": lambda: methods.prefix_pairs(words[4], 4, 4, 2),
+        "sequential_10kb": lambda: methods.sequential_pairs(words[10]),
+        "round_robin_10kb_r4": lambda: methods.round_robin_pairs(words[10], 4, 2),
+        "prefix_10kb_p1_r4": lambda: methods.prefix_pairs(words[10], 1, 4, 2),
+        "prefix_10kb_p4_r4": lambda: methods.prefix_pairs(words[10], 4, 4, 2),
+        "adaptive_10kb": lambda: methods.adaptive_pairs(words[10], planner.prefix_blocks(words[10], 100)),
         "native_10kb": lambda: methods.native_pairs(words[10]),
         "tiled_10kb": lambda: tiling.tiled_pairs(words[10], blocks=4),
         "native_100kb": lambda: methods.native_pairs(words[100]),

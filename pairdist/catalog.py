@@ -195,6 +195,32 @@ for _m in ("tiled", "native"):
 _add("full_text_chunks_hist", lambda spark, d: search.histogram(X.full_text(spark, d, "prefix", 10, most=3), "scope"), _FULL)
 for _m in ("tiled", "native", "prefix"):
     _add(f"full_text_{_m}_all_chunks_hist", lambda spark, d, m=_m: search.histogram(X.full_text(spark, d, m, 10), "scope"))
+_add(
+    "pairs_adaptive_customer_names",
+    lambda spark, d: search.histogram(methods.adaptive_pairs(all_customers(spark, d), planner.prefix_blocks(all_customers(spark, d), 150))),
+    _with("strs AS (SELECT DISTINCT c_name AS s FROM customer)", PAIRS, then=HISTOGRAM),
+)
+_add("pairs_adaptive_part", lambda spark, d: _plain(methods.adaptive_pairs(parts(spark, d), planner.prefix_blocks(parts(spark, d), 5), 4)), _ALL)
+
+
+def _balance(spark: SparkSession, d: str) -> DataFrame:
+    groups = methods.adaptive_pairs(all_customers(spark, d), planner.prefix_blocks(all_customers(spark, d), 150)).groupBy("s_block", "t_block").agg(F.count(F.lit(1)).alias("n"))
+    return groups.agg(F.sum("n").cast("bigint").alias("pairs"), (F.max("n") <= 0.2 * F.sum("n")).alias("balanced"))
+
+
+_add("adaptive_balance_customer_names", _balance, "SELECT CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pairs, true AS balanced FROM (SELECT DISTINCT c_name FROM customer)")
+_add("pairs_soundex_part", lambda spark, d: _plain(methods.soundex_pairs(parts(spark, d), 4)), _ALL)
+for _p in (1, 2, 3):
+    _add(
+        f"reducer_sweep_p{_p}",
+        lambda spark, d, p=_p: X.sweep_results(benchmark_words(spark, d), "reducers", (1, 2, 4), p),
+        _with(BENCHMARK, PAIRS, then=f"SELECT count(*) AS pairs, count(DISTINCT (left(s, {_p}), left(t, {_p}))) AS groups, CAST(sum(distance) AS BIGINT) AS total, CAST(r AS INTEGER) AS reducers FROM pairs, (VALUES (1), (2), (4)) v(r) GROUP BY r"),
+    )
+_add(
+    "mapper_sweep",
+    lambda spark, d: X.sweep_results(benchmark_words(spark, d), "mappers", (2, 4, 8), 1),
+    _with(BENCHMARK, PAIRS, then="SELECT count(*) AS pairs, count(DISTINCT (left(s, 1), left(t, 1))) AS groups, CAST(sum(distance) AS BIGINT) AS total, CAST(r AS INTEGER) AS mappers FROM pairs, (VALUES (2), (4), (8)) v(r) GROUP BY r"),
+)
 _add("method_mismatches", lambda spark, d: cost.mismatches(methods.prefix_pairs(parts(spark, d), 2), methods.native_pairs(parts(spark, d))), "SELECT CAST(0 AS BIGINT) AS mismatches")
 _add(
     "one_prefix_group",
@@ -261,7 +287,27 @@ _add(
     lambda spark, d: planner.prefix_blocks(X.words(spark, d, 10), 50).agg(F.sum("n").cast("bigint").alias("strings"), F.max("n").cast("bigint").alias("largest")).select("strings", (F.col("largest") <= 50).alias("balanced")),
     _with(_words_sql(10), then="SELECT count(*) AS strings, true AS balanced FROM strs"),
 )
-_add("dataset_sweep", lambda spark, d: X.dataset_sweep(spark, d))
+_SETS = {
+    "customer_names": "SELECT DISTINCT c_name AS s FROM customer",
+    "part_names": "SELECT DISTINCT p_name AS s FROM part",
+    "page_urls": "SELECT DISTINCT url AS s FROM pages",
+    "benchmark_words": f"SELECT DISTINCT {ALPHA.format('text')} AS s FROM benchmark",
+    "conversation_words": f"SELECT DISTINCT {ALPHA.format('text')} AS s FROM conversations",
+    "french_words": "SELECT DISTINCT unnest(regexp_extract_all(text, '\\p{L}+')) AS s FROM documents WHERE lang = 'fr'",
+}
+_add(
+    "dataset_sweep",
+    lambda spark, d: X.dataset_sweep(spark, d).withColumn("reuse", F.round("reuse", 9)),
+    _with(
+        "sets AS (" + " UNION ALL ".join(f"SELECT '{k}' AS dataset, s FROM ({q}) WHERE s <> ''" for k, q in _SETS.items()) + ")",
+        "nodes AS (SELECT dataset, block, u, min(s) AS low, max(s) AS high FROM (SELECT dataset, s, left(s, 1) AS block, unnest(list_transform(range(1, length(s) + 1), lambda k: left(s, k))) AS u FROM sets) GROUP BY ALL)",
+        "ends AS (SELECT dataset, block, low AS spot, 1 AS side FROM nodes UNION ALL SELECT dataset, block, high, 0 FROM nodes)",
+        "below AS (SELECT dataset, side, sum(side) OVER (PARTITION BY dataset, block ORDER BY spot, side ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS n FROM ends)",
+        "cells AS (SELECT dataset, sum(n) AS n FROM below WHERE side = 0 GROUP BY dataset UNION ALL SELECT dataset, (sum(n) * sum(n) - sum(n * n)) // 2 FROM (SELECT dataset, block, count(*) AS n FROM nodes GROUP BY ALL) GROUP BY dataset)",
+        f"stats AS (SELECT dataset, {_STATS} FROM sets GROUP BY dataset)",
+        then="SELECT dataset, strings, pairs, full_cells, memo_cells, round(1 - memo_cells / full_cells, 9) AS reuse FROM stats JOIN (SELECT dataset, CAST(sum(n) AS BIGINT) AS memo_cells FROM cells GROUP BY dataset) USING (dataset)",
+    ),
+)
 
 # Search -----------------------------------------------------------------------------------------------------------
 
@@ -374,8 +420,47 @@ def _pivot(spark: SparkSession, d: str) -> DataFrame:
 _add("pivot_by_prefix", _pivot, _with(PARTS, PAIRS, then="SELECT left(s, 1) AS s_prefix, " + ", ".join(f"nullif(count(*) FILTER (distance = {k}), 0) AS d{k}" for k in range(1, 9)) + " FROM pairs GROUP BY 1"))
 _add("sql_functions", lambda spark, d: (sqlapi.register(spark), X.worked_examples(spark).createOrReplaceTempView("worked_examples"), spark.sql("SELECT s, t, edit_distance(s, t) AS distance, edit_distance_le(s, t, 2) AS bounded, prefix_pair_key(s, t, 2).s_prefix AS s_prefix FROM worked_examples"))[2], f"SELECT s, t, CAST(levenshtein(s, t) AS INTEGER) AS distance, CAST(CASE WHEN levenshtein(s, t) <= 2 THEN levenshtein(s, t) ELSE -1 END AS INTEGER) AS bounded, left(s, 2) AS s_prefix FROM ({_LITERALS}) v(s, t)")
 _add("edit_script_part", lambda spark, d: P.all_pairs(parts(spark, d)).select("s", "t", sqlapi.edit_script("s", "t").alias("script")))
-_add("runs_table", lambda spark, d: X.method_comparison(spark, d, sizes=(1,)))
-_add("best_config", lambda spark, d: X.best_config(X.prefix_sweep(spark, d, sizes=(1,), lengths=(1, 2))))
+_add("edit_script_cost_part", lambda spark, d: _queries["edit_script_part"](spark, d).select("s", "t", F.size(F.filter("script", lambda x: x["op"] != "keep")).alias("distance")), _ALL)
+_add("runs_table", lambda spark, d: X.method_comparison(spark, d, sizes=(10,)))
+_add("best_config", lambda spark, d: X.best_config(X.prefix_sweep(spark, d, sizes=(10,))))
+_add(
+    "blocks_as_arrays",
+    lambda spark, d: benchmark_words(spark, d).groupBy(F.substring("s", 1, 2).alias("block")).agg(F.array_sort(F.collect_set("s")).alias("members")).select("block", F.size("members").alias("n"), F.array_join("members", " ").alias("members")),
+    _with(BENCHMARK, then="SELECT left(s, 2) AS block, CAST(count(*) AS INTEGER) AS n, string_agg(s, ' ' ORDER BY s) AS members FROM strs GROUP BY 1"),
+)
+_add(
+    "length_quarters",
+    lambda spark, d: benchmark_words(spark, d).select("s", F.substring("s", 1, 1).alias("block"), F.ntile(4).over(Window.partitionBy(F.substring("s", 1, 1)).orderBy(F.length("s"), "s")).alias("quarter")),
+    _with(BENCHMARK, then="SELECT s, left(s, 1) AS block, CAST(ntile(4) OVER (PARTITION BY left(s, 1) ORDER BY length(s), s) AS INTEGER) AS quarter FROM strs"),
+)
+
+
+def _ends(spark: SparkSession, d: str) -> DataFrame:
+    near = Window.partitionBy("s").orderBy("distance", "t")
+    all_of = near.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return methods.native_pairs(parts(spark, d)).select("s", "t", F.first_value("t").over(near).alias("nearest"), F.last_value("t").over(all_of).alias("furthest"))
+
+
+_add(
+    "first_and_last_neighbour",
+    _ends,
+    _with(PARTS, PAIRS, then="SELECT s, t, first_value(t) OVER w AS nearest, last_value(t) OVER (PARTITION BY s ORDER BY distance, t ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS furthest FROM pairs WINDOW w AS (PARTITION BY s ORDER BY distance, t)"),
+)
+_add(
+    "histogram_json",
+    lambda spark, d: search.histogram(methods.native_pairs(parts(spark, d))).agg(F.to_json(F.map_from_entries(F.array_sort(F.collect_list(F.struct("distance", "n"))))).alias("histogram")),
+    _with(PARTS, PAIRS, f"h AS ({HISTOGRAM})", then="SELECT '{' || string_agg('\"' || distance || '\":' || n, ',' ORDER BY distance) || '}' AS histogram FROM h"),
+)
+_add(
+    "average_distance_by_prefix",
+    lambda spark, d: methods.prefix_pairs(parts(spark, d), 1).groupBy("s_prefix", "t_prefix").agg(F.round(F.avg("distance"), 9).alias("mean")),
+    _with(PARTS, PAIRS, then="SELECT left(s, 1) AS s_prefix, left(t, 1) AS t_prefix, round(avg(distance), 9) AS mean FROM pairs GROUP BY 1, 2"),
+)
+_add(
+    "events_by_month",
+    lambda spark, d: T(spark, d, "events", ["ts", "event_type"]).groupBy(F.date_format("ts", "yyyy-MM").alias("month"), patterns.code(F.col("event_type")).alias("code")).agg(F.count(F.lit(1)).cast("bigint").alias("n")),
+    "SELECT strftime(ts, '%Y-%m') AS month, CASE event_type WHEN 'click' THEN 'c' WHEN 'view' THEN 'v' WHEN 'signup' THEN 's' WHEN 'purchase' THEN 'p' WHEN 'error' THEN 'e' ELSE 'o' END AS code, count(*) AS n FROM events GROUP BY ALL",
+)
 
 # Event patterns ---------------------------------------------------------------------------------------------------
 
@@ -411,17 +496,22 @@ _add(
 
 
 def _stream(spark: SparkSession, d: str) -> DataFrame:
-    """The windowed patterns of the events' file read as a stream to its end, from a table in the shared folder."""
+    """All weekly windows of the events' file read as a stream to its end, from a table in the shared folder."""
     import uuid
 
     from pairdist.session import shared_dir
 
     schema = spark.read.parquet(f"{d}/events.parquet").schema
     at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
-    rows = patterns.windowed(patterns.read_events(spark, d, schema), "tumbling")
+    rows = patterns.windowed(patterns.ended(patterns.read_events(spark, d, schema), f"{at}/last"), "tumbling")
     query = rows.writeStream.format("parquet").outputMode("append").option("checkpointLocation", f"{at}/state").option("path", f"{at}/rows").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema(rows.schema).parquet(f"{at}/rows")
+    found = spark.read.schema(rows.schema).parquet(f"{at}/rows")
+    return found.select("user_id", F.floor(F.col("start").cast("timestamp_ltz").cast("long") / 604_800).cast("bigint").alias("span"), "pattern")
 
 
-_add("stream_patterns", _stream)
+_add(
+    "stream_patterns",
+    _stream,
+    "SELECT user_id, CAST(floor(epoch(ts) / 604800) AS BIGINT) AS span, string_agg(CASE event_type WHEN 'click' THEN 'c' WHEN 'view' THEN 'v' WHEN 'signup' THEN 's' WHEN 'purchase' THEN 'p' WHEN 'error' THEN 'e' ELSE 'o' END, '' ORDER BY ts, event_id) AS pattern FROM events GROUP BY 1, 2",
+)

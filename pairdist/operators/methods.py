@@ -80,6 +80,7 @@ def sequential_pairs(strings: DataFrame, orientation: str = "canonical", tasks:
 def round_robin_pairs(strings: DataFrame, num_reducers: int, num_mappers: int | None = None, stats: bool = False, max_cells: int | None = MAX_MEMO_CELLS) -> DataFrame:
     """The k-th pair goes to group k mod ``num_reducers``; a group shares one memo."""
     rows = P.indexed_pairs(strings.repartition(num_mappers) if num_mappers else strings)
+    max_cells = None if stats else max_cells  # the counters are those of the method, whatever it takes
     rows = rows.withColumn("group_id", F.pmod("pair_index", F.lit(num_reducers)).cast("int"))
     return _grouped(rows, ["scope", "group_id"], num_reducers, False, stats, max_cells)
 
@@ -93,7 +94,28 @@ def prefix_pairs(
     """
     rows = P.all_pairs(strings.repartition(num_mappers) if num_mappers else strings, orientation=orientation)
     rows = rows.select("*", *P.prefix_key(prefix_length))
-    return _grouped(rows, ["scope", "s_prefix", "t_prefix"], num_reducers, False, stats, max_cells)
+    return _grouped(rows, ["scope", "s_prefix", "t_prefix"], num_reducers, False, stats, None if stats else max_cells)
+
+
+def adaptive_pairs(strings: DataFrame, blocks: DataFrame, num_reducers: int | None = None, stats: bool = False, max_cells: int | None = MAX_MEMO_CELLS) -> DataFrame:
+    """The prefix method with groups of balanced size.
+
+    ``blocks`` (block, p, n) are leading parts as long as it takes for few strings to share
+    one (``planner.prefix_blocks``). A group is a pair of blocks, so it holds at most the
+    square of a block's strings, however long the parts are that all strings share.
+    """
+    lengths = F.broadcast(blocks.select("p").distinct())  # at most as many rows as the longest string has symbols
+    placed = strings.select("scope", "s").join(lengths).withColumn("block", F.substring("s", F.lit(1), F.col("p"))).join(blocks.select("block", "p"), ["block", "p"])
+    own = placed.select("scope", "s", F.col("block").alias("s_block"))
+    other = placed.select("scope", F.col("s").alias("t"), F.col("block").alias("t_block"))
+    rows = P.all_pairs(strings).join(own, ["scope", "s"]).join(other, ["scope", "t"]).select("scope", "s", "t", "s_block", "t_block")
+    return _grouped(rows, ["scope", "s_block", "t_block"], num_reducers, False, stats, None if stats else max_cells)
+
+
+def soundex_pairs(strings: DataFrame, num_reducers: int | None = None) -> DataFrame:
+    """The prefix method's grouping with another key, the sound of a string: an ablation, for equal results with less reuse."""
+    rows = P.all_pairs(strings).select("*", F.soundex("s").alias("s_sound"), F.soundex("t").alias("t_sound"))
+    return _grouped(rows, ["scope", "s_sound", "t_sound"], num_reducers, False, False, MAX_MEMO_CELLS)
 
 
 def reference_pairs(strings: Sequence[str]) -> list[tuple[str, str, int]]:

@@ -29,6 +29,15 @@ def all_pairs(strings: DataFrame, blocks: int = BLOCKS, include_self: bool = Fal
     return out.unionByName(out.where("s <> t").select("scope", F.col("t").alias("s"), F.col("s").alias("t"))) if ordered else out
 
 
+def between(a: DataFrame, b: DataFrame, blocks: int = BLOCKS) -> DataFrame:
+    """Every (s, t) with ``s`` from ``a`` and ``t`` from ``b``: each pair of blocks of the two sides is one join key."""
+    every = F.sequence(F.lit(0), F.lit(blocks - 1))
+    own = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks)).cast("int")
+    left = a.select("s", own("s").alias("i"), F.explode(every).alias("j"))
+    right = b.select(F.col("s").alias("t"), own("s").alias("j")).select("t", F.explode(every).alias("i"), "j")
+    return left.join(right, ["i", "j"]).select("s", "t")
+
+
 def ranked(strings: DataFrame) -> DataFrame:
     """``strings`` with ``rank``, from 0, in byte order within the scope, and ``size``, the scope's number.
 
@@ -62,7 +71,11 @@ def group(strings: DataFrame, s_prefix: str, t_prefix: str) -> DataFrame:
     """All pairs of one prefix group; both filters reach the scan of the strings."""
     a = strings.where(F.startswith("s", F.lit(s_prefix)))
     b = strings.where(F.startswith("s", F.lit(t_prefix))).select("scope", F.col("s").alias("t"))
-    return a.join(b, "scope").where("s < t").select("scope", "s", "t")
+    # Both sides are dealt to blocks, so that one scope does not meet in one task.
+    every = F.sequence(F.lit(0), F.lit(BLOCKS - 1))
+    a = a.withColumn("i", F.pmod(F.xxhash64("s"), F.lit(BLOCKS)).cast("int")).withColumn("j", F.explode(every))
+    b = b.withColumn("j", F.pmod(F.xxhash64("t"), F.lit(BLOCKS)).cast("int")).withColumn("i", F.explode(every))
+    return a.join(b, ["scope", "i", "j"]).where("s < t").select("scope", "s", "t")
 
 
 def length_band_pairs(strings: DataFrame, k: int) -> DataFrame:

@@ -61,9 +61,21 @@ def ranked_neighbours(pairs: DataFrame) -> DataFrame:
 
 def match(queries: DataFrame, dictionary: DataFrame, k: int, keep_unmatched: bool = False) -> DataFrame:
     """(q, s, distance): a stated set of queries against a dictionary, within ``k``."""
-    d = F.levenshtein("q", "s", k)
-    found = queries.select("q").join(dictionary.select("s"), d >= 0, "left" if keep_unmatched else "inner")
-    return found.withColumn("distance", F.when(F.col("s").isNotNull(), d))
+    near = within(queries.select("q").distinct(), dictionary.select("s").distinct(), k)
+    found = queries.select("q").join(near, "q", "left" if keep_unmatched else "inner")
+    return found.select("q", "s", "distance")
+
+
+def within(queries: DataFrame, dictionary: DataFrame, k: int) -> DataFrame:
+    """(q, s, distance) of distinct ``q`` and ``s`` within ``k``, by an equi-join on pieces of ``s``."""
+    size = F.length("q")
+    index = dictionary.select("s", F.length("s").alias("n"), F.explode(_pieces(F.length("s"), k)).alias("x")).select("s", "n", F.col("x.piece").alias("piece"), F.substring("s", F.col("x.at") + 1, F.col("x.size")).alias("part"))
+    probe = queries.select("q", F.explode(F.sequence(F.greatest(size - k, F.lit(0)), size + k)).alias("n")).select("q", "n", F.explode(_pieces(F.col("n"), k)).alias("x")).select("q", "n", "x.*")
+    last = F.greatest(F.least(F.col("at") + k, F.length("q") - F.col("size")), F.lit(0))
+    probe = probe.select("*", F.explode(F.sequence(F.least(F.greatest(F.col("at") - k, F.lit(0)), last), last)).alias("from"))
+    probe = probe.select("q", "n", "piece", F.substring("q", F.col("from") + 1, F.col("size")).alias("part")).distinct()
+    met = probe.join(index, ["n", "piece", "part"]).select("q", "s").distinct()
+    return met.withColumn("distance", F.levenshtein("q", "s", k)).where("distance >= 0")
 
 
 def has_neighbour(strings: DataFrame, k: int) -> DataFrame:

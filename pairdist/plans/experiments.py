@@ -50,18 +50,14 @@ def measured(workload: str, method: str, kb: int, strings: DataFrame, build: Bui
     return out
 
 
-def method_comparison(spark: SparkSession, directory: str, sizes: Iterable[int] = SIZES, repeats: int = 1, faithful_up_to: int = 20) -> DataFrame:
-    """Sequential, round-robin and prefix method, with plain pairs and tiles beside them.
-
-    The memo kernels run in Python up to ``faithful_up_to`` kB; the other methods at all sizes.
-    """
+def method_comparison(spark: SparkSession, directory: str, sizes: Iterable[int] = SIZES, repeats: int = 1) -> DataFrame:
+    """Sequential, round-robin and prefix method at every size, with plain pairs and tiles beside them."""
     rows: list[dict] = []
     for kb in sizes:
         strings = words(spark, directory, kb)
-        if kb <= faithful_up_to:
-            rows += measured("comparison", "sequential", kb, strings, methods.sequential_pairs, repeats)
-            rows += measured("comparison", "round_robin", kb, strings, lambda s: methods.round_robin_pairs(s, 4, 2), repeats, reducers=4, mappers=2)
-            rows += measured("comparison", "prefix", kb, strings, lambda s: methods.prefix_pairs(s, 1, 4, 2), repeats, p=1, reducers=4, mappers=2)
+        rows += measured("comparison", "sequential", kb, strings, methods.sequential_pairs, repeats)
+        rows += measured("comparison", "round_robin", kb, strings, lambda s: methods.round_robin_pairs(s, 4, 2), repeats, reducers=4, mappers=2)
+        rows += measured("comparison", "prefix", kb, strings, lambda s: methods.prefix_pairs(s, 1, 4, 2), repeats, p=1, reducers=4, mappers=2)
         rows += measured("comparison", "native", kb, strings, methods.native_pairs, repeats)
         rows += measured("comparison", "tiled", kb, strings, lambda s: tiling.tiled_pairs(s, sink="histogram", blocks=4), repeats)
     return run_record(spark, rows)
@@ -130,6 +126,16 @@ def dataset_sweep(spark: SparkSession, directory: str, p: int = 1) -> DataFrame:
     return out
 
 
+def sweep_results(strings: DataFrame, over: str, values: Iterable[int], p: int) -> DataFrame:
+    """What the prefix method returns at each value of a parameter that must not change it: pairs, groups, distances."""
+    out = None
+    for n in values:
+        rows = methods.prefix_pairs(strings, p, n if over == "reducers" else 4, n if over == "mappers" else 2)
+        one = rows.agg(F.count(F.lit(1)).cast("bigint").alias("pairs"), F.count_distinct("s_prefix", "t_prefix").cast("bigint").alias("groups"), F.sum("distance").cast("bigint").alias("total")).withColumn(over, F.lit(n))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def best_config(runs: DataFrame) -> DataFrame:
     """The fastest configuration at each size."""
     key = F.struct("seconds", "method", "prefix_length", "reducers", "mappers")

@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairdist.functions import columns
 from pairdist.operators import methods, tiling
 from pairdist.plans import cost
 
@@ -33,22 +32,19 @@ def estimate(strings: DataFrame, prefix_length: int = 1, max_pairs: int = MAX_PA
     return {"strings": stats[0] or 0, "pairs": stats[1] or 0, "full_cells": stats[2] or 0, "memo_cells": cells or 0, "groups": groups[0] or 0, "largest_share": groups[1] or 0.0}
 
 
-def prefix_blocks(strings: DataFrame, max_strings: int, most_rounds: int = 32) -> DataFrame:
+def prefix_blocks(strings: DataFrame, max_strings: int) -> DataFrame:
     """(block, p, n): leading parts, lengthened only where more than ``max_strings`` strings share one.
 
-    Each round is one small aggregate over the strings that are still in heavy blocks.
+    All leading parts are counted at once, in one aggregate; a part is a block if few strings
+    share it, or none is longer, and many share the part that is one symbol shorter.
     """
-    heavy, out = strings.select("s"), None
-    for p in range(1, most_rounds + 1):
-        sizes = heavy.groupBy(columns.prefix(F.col("s"), p).alias("block")).agg(F.count(F.lit(1)).alias("n"), F.max(F.length("s")).alias("longest"))
-        done = (F.col("n") <= max_strings) | (F.col("longest") <= p) | F.lit(p == most_rounds)
-        light = sizes.where(done).select("block", F.lit(p).alias("p"), "n")
-        out = light if out is None else out.unionByName(light)
-        over = sizes.where(~done).select("block")
-        if over.isEmpty():
-            break
-        heavy = heavy.join(over, columns.prefix(F.col("s"), p) == F.col("block"), "left_semi")
-    return out
+    each = strings.select("s", F.explode(F.sequence(F.lit(1), F.length("s") + 1)).alias("p"))
+    sizes = each.groupBy("p", F.expr("substring(s, 1, p)").alias("block")).agg(F.count(F.lit(1)).alias("n"), F.max(F.length("s")).alias("longest"))
+    sizes = sizes.withColumn("done", (F.col("n") <= max_strings) | (F.col("longest") <= F.col("p")))
+    heavy = sizes.where(~F.col("done")).select((F.col("p") + 1).alias("p"), F.col("block").alias("lead"))
+    light = sizes.where("done").withColumn("lead", F.expr("substring(block, 1, p - 1)"))
+    first = light.where("p = 1").select("block", "p", "n")
+    return first.unionByName(light.join(heavy, ["p", "lead"], "left_semi").select("block", "p", "n"))
 
 
 def all_distances(strings: DataFrame, sink: str = "rows", k: int = 0) -> DataFrame:

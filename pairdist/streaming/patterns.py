@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from pairdist.operators import pairs as P
+
 #: Letters of the event types; any other type is o.
 CODES = {"click": "c", "view": "v", "signup": "s", "purchase": "p", "error": "e"}
 #: Weeks are counted from this Monday.
@@ -55,6 +57,23 @@ def windowed(events: DataFrame, kind: str = "tumbling", size: str = "7 days", sl
     return found.select("user_id", F.col("w.start").alias("start"), F.array_join(F.transform("es", lambda e: e["code"]), "").alias("pattern"))
 
 
+#: A row of this user, later than all events, tells a stream of events that its input has ended.
+LAST_USER, LAST_TIME = -1, "2200-01-01"
+
+
+def ended(events: DataFrame, folder: str) -> DataFrame:
+    """The stream ``events`` followed by one last row from ``folder``, which moves the watermark past all windows.
+
+    ``windowed`` then closes every window of the input; the last row's own stays open.
+    """
+    spark = events.sparkSession
+    names = [f.name for f in events.schema.fields]
+    last = {"user_id": F.lit(LAST_USER), "ts": F.lit(LAST_TIME)}
+    row = spark.range(1).select(*(last.get(f.name, F.lit(None)).cast(f.dataType).alias(f.name) for f in events.schema.fields))
+    row.write.mode("overwrite").parquet(folder)
+    return events.unionByName(spark.readStream.schema(row.schema).parquet(folder).select(*names))
+
+
 def new_strings(stream: DataFrame, column: str, late: str = "1 day") -> DataFrame:
     """Strings not seen before within the watermark; the state is bounded by it."""
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark([column])
@@ -73,8 +92,8 @@ def incremental_pairs(known_path: str, out_path: str):
         there = fs.getFileSystem(spark._jsc.hadoopConfiguration()).exists(fs)
         known = spark.read.parquet(known_path).where(F.col("batch") < number).select("s") if there else spark.createDataFrame([], "s string")
         new = batch.select("s").distinct().join(known, "s", "left_anti").cache()
-        across = new.alias("n").join(known.alias("k")).select(F.least("n.s", "k.s").alias("s"), F.greatest("n.s", "k.s").alias("t"))
-        within = new.alias("a").join(new.alias("b"), F.col("a.s") < F.col("b.s")).select("a.s", F.col("b.s").alias("t"))
+        across = P.between(new, known).select(F.least("s", "t").alias("s"), F.greatest("s", "t").alias("t"))
+        within = P.all_pairs(new.withColumn("scope", F.lit(0))).select("s", "t")
         across.unionByName(within).withColumn("distance", F.levenshtein("s", "t")).write.mode("overwrite").parquet(f"{out_path}/batch={number}")
         new.write.mode("overwrite").parquet(f"{known_path}/batch={number}")
         new.unpersist()

@@ -151,15 +151,30 @@ def test_stream_equals_batch(spark, tmp_path):
     rows = events.withColumn("ts", F.col("ts").cast("timestamp"))
     rows.write.parquet(str(tmp_path / "events.parquet"))
     stream = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "events.parquet"))
-    out = {}
     for kind in ("tumbling", "sliding", "session"):
-        q = patterns.windowed(stream, kind).writeStream.format("memory").queryName(f"w_{kind}").outputMode("append").trigger(availableNow=True).start()
+        q = patterns.windowed(patterns.ended(stream, str(tmp_path / f"last_{kind}")), kind).writeStream.format("memory").queryName(f"w_{kind}").outputMode("append").trigger(availableNow=True).start()
         q.awaitTermination()
         got = {tuple(r) for r in spark.table(f"w_{kind}").collect()}
         want = {tuple(r) for r in patterns.windowed(rows, kind).collect()}
-        assert got and got <= want
-        out[kind] = len(got) / len(want)
-    assert out["tumbling"] > 0.5
+        assert got == want and len(spark.table(f"w_{kind}").collect()) == len(got)
+
+
+def test_blocks_part_all_strings_and_adaptive_groups_equal_plain_pairs(spark):
+    rows = [(1, "common lead " + x) for x in ("", "a", "ab", "abc", "abd", "b", "ba", "bb")] + [(1, ""), (1, "c")]
+    strings = spark.createDataFrame(rows, "scope bigint, s string")
+    blocks = planner.prefix_blocks(strings, 2)
+    assert blocks.agg(F.sum("n")).first()[0] == 10 and blocks.agg(F.max("n")).first()[0] <= 2
+    got = {(r.s, r.t, r.distance) for r in methods.adaptive_pairs(strings, blocks).collect()}
+    assert got == {(r.s, r.t, r.distance) for r in methods.native_pairs(strings).collect()} and len(got) == 45
+
+
+@pytest.mark.parametrize("k", [0, 1, 3])
+def test_match_equals_plain_comparison(spark, k):
+    q, s = ["abcdef", "abc", "", "a", "xbcdyf", "bcdefa"], ["abcdef", "abcde", "abxdef", "b", "", "fabcde", "abcdefgh"]
+    queries, known = (spark.createDataFrame([(x,) for x in xs], f"{n} string") for n, xs in (("q", q), ("s", s)))
+    got = {(r.q, r.s) for r in search.match(queries, known, k).collect()}
+    assert got == {(a, b) for a in q for b in s if row_distance(a, b) <= k}
+    assert {r.q for r in search.match(queries, known, k, keep_unmatched=True).collect()} == set(q)
 
 
 def test_incremental_pairs(spark, tmp_path):
