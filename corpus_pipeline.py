@@ -52,7 +52,7 @@ STAGES = [
     ("best-fit packing", packed),
 ]
 
-#: Learned weights and searches are no SQL; tests compare the stages with brute force.
+#: Learned weights and searches are no SQL; tests compare the operators that the stages call with plain versions.
 ORACLE_SQL = None
 
 
