@@ -7,7 +7,6 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from pairdist.llm import decontaminate, html_extract, near_dup, ordinal, packing, quality_rules, secrets, sharding, suffix_dedup, toxicity
-
 from pairdist.session import small_batches
 
 
