@@ -37,7 +37,8 @@ def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_dedup.find(_table(spark, sf_dir, "documents"), keep="none")
+    # Most of its batches hold narrow rows, for which the session's own size is cheaper than a small one.
+    return suffix_dedup.find(spark.read.parquet(f"{sf_dir}/documents.parquet"), keep="none")
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
