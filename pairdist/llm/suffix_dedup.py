@@ -10,10 +10,11 @@ equal windows have equal anchors at equal places, and about one byte in eighty i
 anchor. Anchors that stand once in the corpus are dropped. Equal contexts (the bytes
 within LENGTH - ANCHOR of the anchor) are all repeated and are counted, not moved. For
 each further anchor one copy of every distinct context meets the others in a task.
-There all suffixes that start a window are put in suffix order by prefix doubling, and
-the longest-previous-factor array is read from it: a suffix has an earlier match of
-LENGTH bytes if its run of common prefixes of LENGTH or more holds a smaller position
-(its previous or next smaller one), and a later match likewise.
+There the contexts are aligned at their anchors, so equal windows stand at the same
+column, and the suffix order of every column, with its array of common prefixes, follows
+from that of the column behind it. The longest-previous-factor array is read from both: the
+longest earlier match of a suffix is with the previous or the next one in suffix order that
+has a smaller position. The longest later match is found in the same way.
 
 Anchors with more than ``CONTEXTS`` distinct contexts are cut into blocks, and each pair
 of blocks meets in a task of its own.
@@ -42,8 +43,8 @@ LENGTH, ANCHOR = 200, 40
 SIDE = LENGTH - ANCHOR
 #: Distinct contexts of an anchor that meet in one task.
 CONTEXTS = 32_768
-#: Contexts that are put in order together: their ranks stay in a processor's cache.
-BATCH = 1_024
+#: Contexts that are put in order together; a larger group of one anchor is still whole.
+BATCH = 4_096
 
 KEY = ["id", "mark"]
 #: Two 64-bit hashes together stand for a context.
@@ -97,126 +98,155 @@ def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _context_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The bytes of the contexts that a text stands for."""
     for batch in batches:
-        for i in range(len(batch)):
-            raw = (batch.column("text")[i].as_py() or "").encode()
-            out = batch.column("wanted")[i].as_py()
-            for a in range(0, len(out), 4096):
-                part = out[a : a + 4096]
-                cells = [raw[x["pos"] - x["left"] : x["pos"] + ANCHOR + x["right"]] for x in part]
-                names = ["anchor", "context", "blocks", "id", "mark", "pos", "left"]
-                types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32()]
-                ids = {"id": batch.column("id")[i].as_py(), "mark": batch.column("mark")[i].as_py()}
-                columns = [pa.array([ids[n] if n in ids else x[n] for x in part], kind) for n, kind in zip(names, types, strict=True)]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(cells, pa.binary())], [*names, "bytes"])
-
-
-def _ranks(values: np.ndarray) -> np.ndarray:
-    order = np.argsort(values)
-    ordered = values[order]
-    rank = np.empty(len(values), np.int64)
-    rank[order] = np.cumsum(np.append(False, ordered[1:] != ordered[:-1]))
-    return rank
-
-
-def suffix_ranks(data: np.ndarray, begin: np.ndarray, count: np.ndarray, length: int = LENGTH) -> np.ndarray:
-    """Ranks, by their first ``length`` bytes, of the suffixes at ``count`` places from each ``begin`` on.
-
-    Prefix doubling: the rank of a string is that of the pair of ranks of its two parts. A
-    level holds only the places that the next one asks for, all of them inside the text.
+        column = batch.column("text").cast(pa.large_string())
+        _, ends, data = column.buffers()
+        begin = np.frombuffer(ends, np.int64)[column.offset : column.offset + len(column)]
+        data = np.frombuffer(data, np.uint8) if data else np.zeros(0, np.uint8)
+        wanted = batch.column("wanted")
+        text = np.repeat(np.arange(len(batch)), np.asarray(wanted.value_lengths()))
+        wanted = wanted.flatten()
+        for a in range(0, len(wanted), 4096):
+            part, own = wanted.slice(a, 4096), text[a : a + 4096]
+            fields = dict(zip(("anchor", "context", "blocks", "pos", "left", "right"), part.flatten(), strict=True))
+            left, right = np.asarray(fields["left"]), np.asarray(fields["right"])
+            size = (left + right + ANCHOR).astype(np.int64)
+            stops = np.append(0, np.cumsum(size))
+            at = np.repeat(begin[own] + np.asarray(fields["pos"]) - left - stops[:-1], size) + np.arange(stops[-1])
+            cells = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(part), [None, pa.py_buffer(stops), pa.py_buffer(data[at])]).cast(pa.binary())
+            ids = [batch.column(n).take(pa.array(own)) for n in KEY]
+            yield pa.RecordBatch.from_arrays([*(fields[n] for n in ("anchor", "context", "blocks")), *ids, fields["pos"], fields["left"], cells], ["anchor", "context", "blocks", *KEY, "pos", "left", "bytes"])
+
+
+def _least_between(values: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """The least of ``values[begin:end]`` for every pair of bounds, none of them empty."""
+    if not len(begin):
+        return np.zeros(0, values.dtype)
+    level = np.frexp((end - begin).astype(np.float32))[1] - 1  # the power of two not above the span
+    table = [values]
+    for k in range(int(level.max())):
+        table.append(table[-1].copy())
+        table[-1][: -(1 << k)] = np.minimum(table[-2][: -(1 << k)], table[-2][1 << k :])
+    flat, row = np.concatenate(table), level * len(values)
+    return np.minimum(flat[row + begin], flat[row + end - (1 << level.astype(np.int64))])
+
+
+def suffix_orders(columns: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Suffix order and array of common prefixes at every column of aligned strings, from the last to the first.
+
+    ``columns`` holds one string per column of the array and one byte per row; values
+    above 255 stand where a string has no byte and match nothing. The order at a column is
+    the one behind it, parted by the byte there. Yields the column, the strings in the
+    order of what they hold from there on (ties by number), and the length that each shares
+    with the one before it.
     """
-    sizes = [1]
-    while 2 * sizes[-1] < length:
-        sizes.append(2 * sizes[-1])
-    sizes.append(length)
-    beyond = {length: 0}  # how far a level reaches past the last suffix
-    for small, large in zip(sizes[-2::-1], sizes[:0:-1], strict=True):
-        beyond[small] = beyond[large] + large - small
-    first = sizes.index(min(8, sizes[-2]))
-
-    def places(size: int) -> tuple[np.ndarray, np.ndarray]:
-        n = np.where(count > 0, count + beyond[size], 0)
-        head = np.cumsum(n) - n
-        return n, head
-
-    n, head = places(sizes[first])
-    at = np.repeat(begin - head, n) + np.arange(n.sum())
-    word = np.zeros(len(at), np.uint64)
-    for k in range(sizes[first]):
-        word = (word << np.uint64(8)) | data[at + k]
-    rank = _ranks(word)
-    for small, large in zip(sizes[first:-1], sizes[first + 1 :], strict=True):
-        m, ahead = places(large)
-        at = np.repeat(head - ahead, m) + np.arange(m.sum())
-        rank = _ranks(rank[at] * (len(data) + 1) + rank[at + large - small])
-        head = ahead
-    return rank
-
-
-def previous_factor(rank: np.ndarray, position: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Whether each suffix has an equal one (to the ranked length) at a smaller, and at a larger position.
-
-    In suffix order, suffixes of one rank stand together; by position within the run, all
-    but the first have a previous smaller one there and all but the last a next larger.
+    length, n = columns.shape
+    order = np.arange(n)
+    differ = np.full(n, length, np.int32)  # where each string first differs from the one before it
+    for c in range(length - 1, -1, -1):
+        byte = columns[c][order]
+        turn = np.argsort(byte, kind="stable")
+        byte = byte[turn]
+        same = np.flatnonzero((byte[1:] == byte[:-1]) & (byte[1:] < 256))
+        now = np.full(n, c, np.int32)
+        now[same + 1] = _least_between(differ, turn[same] + 1, turn[same + 1] + 1)
+        order, differ = order[turn], now
+        yield c, order, differ - c
+
+
+#: Steps for all suffixes at once, before the few that are left are done in turn.
+STEPS = 48
+
+
+def _smaller_before(position: np.ndarray, common: np.ndarray, least: int) -> np.ndarray:
+    """Length shared with the nearest suffix before, in suffix order, that has a smaller position; 0 below ``least``."""
+    low, before = common.copy(), np.arange(len(position)) - 1
+    low[:1] = 0
+    todo = np.flatnonzero(low >= least)
+    todo = todo[position[before[todo]] > position[todo]]
+    for _ in range(STEPS):
+        if not len(todo):
+            break
+        via = before[todo]
+        shared, further = np.minimum(low[todo], low[via]), before[via]
+        low[todo], before[todo] = shared, further
+        todo = todo[shared >= least]
+        todo = todo[position[before[todo]] > position[todo]]
+    if len(todo):
+        held: list[tuple[int, int]] = []
+        for i, (place, shared) in enumerate(zip(position.tolist(), common.tolist(), strict=True)):
+            while held and held[-1][0] > place:
+                shared = min(shared, held.pop()[1])
+            low[i] = shared if held else 0
+            held.append((place, shared))
+    return np.where(low >= least, low, 0)
+
+
+def longest_previous_factors(position: np.ndarray, common: np.ndarray, least: int = 1) -> np.ndarray:
+    """For each suffix, in suffix order, the length of its longest match at a smaller position.
+
+    ``common`` is the array of common prefixes (with the suffix before). The longest match is
+    with the previous or with the next suffix in the order that has a smaller position.
+    Lengths below ``least`` count as 0.
     """
-    order = np.lexsort((position, rank))
-    same = rank[order][1:] == rank[order][:-1]
-    earlier, later = np.zeros(len(rank), bool), np.zeros(len(rank), bool)
-    earlier[order[1:]] = same
-    later[order[:-1]] = same
-    return earlier, later
-
-
-def _runs(flags: np.ndarray, owner: np.ndarray, offset: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Maximal covered stretches of flagged windows: owner, first and last window's offset."""
-    hit = np.flatnonzero(flags)
-    if not len(hit):
-        return hit, hit, hit
-    new = np.ones(len(hit), bool)
-    new[1:] = (owner[hit[1:]] != owner[hit[:-1]]) | (offset[hit[1:]] - offset[hit[:-1]] > LENGTH)
-    heads = np.flatnonzero(new)
-    tails = np.append(heads[1:], len(hit)) - 1
-    return owner[hit[heads]], offset[hit[heads]], offset[hit[tails]]
+    ahead = _smaller_before(position[::-1], np.append(0, common[:0:-1]), least)[::-1]
+    return np.maximum(_smaller_before(position, common, least), ahead)
+
+
+def _aligned(cells: pa.ChunkedArray, left: np.ndarray) -> np.ndarray:
+    """The contexts as columns, the anchor's first byte of all in row SIDE; 256 where a context has no byte."""
+    cells = cells.cast(pa.large_binary()).combine_chunks()
+    _, ends, data = cells.buffers()
+    ends = np.frombuffer(ends, np.int64)[cells.offset : cells.offset + len(cells) + 1]
+    size = np.diff(ends)
+    out = np.full((len(cells), SIDE + LENGTH), 256, np.uint16)
+    row = np.arange(len(cells)) * out.shape[1] + SIDE - left
+    out.reshape(-1)[np.repeat(row - ends[:-1], size) + np.arange(ends[0], ends[-1])] = np.frombuffer(data, np.uint8)[ends[0] : ends[-1]]
+    return np.ascontiguousarray(out.T)
 
 
 def _compare(keep: str):
     def batch_of(tables: list[pa.Table]) -> Iterator[pa.RecordBatch]:
-        group = np.repeat(np.arange(len(tables)), [len(x) for x in tables])
         table = pa.concat_tables(tables)
-        cells = table.column("bytes").to_pylist()
-        left = table.column("left").to_numpy()
         # In corpus order, so that a smaller number is an earlier occurrence.
-        place = np.lexsort(tuple(table.column(c).to_numpy() for c in ("pos", "mark", "id")))
-        order = np.empty(len(place), np.int64)
-        order[place] = np.arange(len(place))
-        size = np.array([len(c) for c in cells])
-        ends = np.cumsum(size)
-        data = np.frombuffer(b"".join(cells), np.uint8)
-        count = np.maximum(np.minimum(left, size - LENGTH) + 1, 0)  # windows that hold the anchor
-        own = np.repeat(np.arange(len(cells)), count)
-        offset = np.arange(len(own)) - np.repeat(np.cumsum(count) - count, count)
-        rank = suffix_ranks(data, ends - size, count)
-        # Windows of one anchor at one place of it: matches elsewhere have other anchors' groups.
-        rank = (group[own] * (2 * SIDE + 2) + offset - left[own] + SIDE) * (len(data) + 2) + rank
-        earlier, later = previous_factor(rank, order[own])
-        flags = earlier | later if keep == "none" else earlier
-        who, first, last = _runs(flags, own, offset)
+        table = table.take(pa.array(np.lexsort(tuple(table.column(c).to_numpy() for c in ("pos", "mark", "id")))))
+        columns = _aligned(table.column("bytes"), table.column("left").to_numpy())
+        first, last = np.full(len(table), SIDE + 1), np.full(len(table), -1)
+        for c, order, common in suffix_orders(columns):
+            if c > SIDE or not (common >= LENGTH).any():
+                continue  # windows hold the anchor
+            hit = longest_previous_factors(order, common, LENGTH) > 0
+            if keep == "none":  # the first occurrence has its match later
+                hit |= longest_previous_factors(-order, common, LENGTH) > 0
+            first[order[hit]] = c
+            last[order[hit]] = np.maximum(last[order[hit]], c)
+        hit = np.flatnonzero(last >= 0)
         yield pa.RecordBatch.from_arrays(
-            [*(table.column(c).combine_chunks().take(pa.array(who)) for c in ("anchor", "context")), pa.array((first - left[who]).astype(np.int32)), pa.array((last + LENGTH - left[who]).astype(np.int32))],
+            [*(table.column(c).combine_chunks().take(pa.array(hit)) for c in ("anchor", "context")), pa.array((first[hit] - SIDE).astype(np.int32)), pa.array((last[hit] + LENGTH - SIDE).astype(np.int32))],
             ["anchor", "context", "from", "to"],
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, n = [], 0
-        for _, table in grouped(batches, ["anchor", "low", "high"]):
+        # Blocks of one anchor hold the same contexts, so a batch has an anchor once. Blocks of
+        # a production size fill a batch at once, so few batches are open together.
+        opened: list[list[pa.Table]] = []
+        anchors: list[set[int]] = []
+        rows: list[int] = []
+        for (anchor, *_), table in grouped(batches, ["anchor", "low", "high"]):
             if len(table) < 2:
                 continue
-            if held and n + len(table) > BATCH:
-                yield from batch_of(held)
-                held, n = [], 0
-            held.append(table)
-            n += len(table)
-        if held:
-            yield from batch_of(held)
+            k = next((k for k, seen in enumerate(anchors) if anchor not in seen), len(opened))
+            if k == len(opened):
+                opened.append([])
+                anchors.append(set())
+                rows.append(0)
+            opened[k].append(table)
+            anchors[k].add(anchor)
+            rows[k] += len(table)
+            if rows[k] >= BATCH:
+                yield from batch_of(opened[k])
+                del opened[k], anchors[k], rows[k]
+        for tables in opened:
+            yield from batch_of(tables)
 
     return run
 
@@ -258,9 +288,9 @@ def find(docs: DataFrame, keep: str = "none", with_text: bool = False) -> DataFr
         raise ValueError("keep is 'none' or 'first'")
     text = F.coalesce(F.col("text"), F.lit(""))
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text.alias("text"))
-    rows = rows.select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("id"), F.hash("text").alias("mark"), "text")
+    rows = rows.select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("id"), F.xxhash64("text").alias("mark"), "text")
     texts = rows.select(*KEY, "text")
-    anchors = materialise(texts.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchor_rows, "id bigint, mark int, pos int, left int, right int, anchor bigint, context bigint"), "anchors")
+    anchors = materialise(texts.where(F.octet_length("text") >= LENGTH).mapInArrow(_anchor_rows, "id bigint, mark bigint, pos int, left int, right int, anchor bigint, context bigint"), "anchors")
     # One row for each context: how often it stands, and where first.
     place = F.struct("id", "mark", "pos", "left", "right")
     contexts = anchors.groupBy(*BOTH).agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("rep"))
@@ -269,7 +299,7 @@ def find(docs: DataFrame, keep: str = "none", with_text: bool = False) -> DataFr
     wanted = contexts.join(more, "anchor").select("anchor", "context", F.ceil(F.col("kinds") / CONTEXTS).alias("blocks"), "rep.*")
     wanted = materialise(wanted.groupBy(*KEY).agg(F.collect_list(F.struct("anchor", "context", "blocks", "pos", "left", "right")).alias("wanted")), "wanted")
     holders = join_counted(texts, wanted.select(*KEY), KEY, "left_semi")
-    cells = holders.dropDuplicates(KEY).join(wanted, KEY).mapInArrow(_context_rows, "anchor bigint, context bigint, blocks bigint, id bigint, mark int, pos int, left int, bytes binary")
+    cells = holders.dropDuplicates(KEY).join(wanted, KEY).mapInArrow(_context_rows, "anchor bigint, context bigint, blocks bigint, id bigint, mark bigint, pos int, left int, bytes binary")
     blocks = F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))
     meeting = cells.withColumn("own", F.pmod(F.xxhash64("context"), F.col("blocks")).cast("int")).withColumn("other", F.explode(blocks))
     meeting = meeting.withColumns({"low": F.least("own", "other"), "high": F.greatest("own", "other")}).drop("own", "other", "blocks")
@@ -284,7 +314,7 @@ def find(docs: DataFrame, keep: str = "none", with_text: bool = False) -> DataFr
     spans = spans.groupBy(*KEY).agg(F.collect_set(F.struct((F.col("pos") + F.col("from")).alias("from"), (F.col("pos") + F.col("to")).alias("to"))).alias("spans"))
     spans = materialise(spans, "spans")
     touched = join_counted(texts, spans.select(*KEY), KEY, "left_semi").dropDuplicates(KEY).join(spans, KEY)
-    schema = "id bigint, mark int, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept_bytes binary" * with_text
+    schema = "id bigint, mark bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept_bytes binary" * with_text
     cut = touched.mapInArrow(_cut(with_text), schema).withColumnRenamed("kept_sha256", "cut_sha256")
     raw = F.encode("text", "UTF-8")
     slim = rows.select("doc_id", *KEY, F.octet_length("text").cast("long").alias("n_bytes"), F.sha2(raw, 256).alias("whole_sha256"), *([raw.alias("whole")] if with_text else []))

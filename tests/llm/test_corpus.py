@@ -81,16 +81,44 @@ def test_repeated_strings_keep_first(spark):
             assert hashlib.sha256(r.kept_bytes).hexdigest() == r.kept_sha256
 
 
-def test_suffix_ranks_and_previous_factor():
-    data = np.frombuffer(b"abcabcabx" + b"abcab", np.uint8)
-    for length in (2, 3, 5):
-        count = np.array([9, 5, 0]) - np.array([length - 1, length - 1, 0])
-        rank = suffix_dedup.suffix_ranks(data, np.array([0, 9, 14]), count, length)
-        cut = [data[i : i + length].tobytes() for b, n in ((0, 9), (9, 5)) for i in range(b, b + n - length + 1)]
-        assert [sorted(cut).index(c) for c in cut] == [sorted(rank.tolist()).index(r) for r in rank.tolist()]
-        n = len(cut)
-        earlier, later = suffix_dedup.previous_factor(rank, np.arange(n))
-        assert earlier.tolist() == [cut[i] in cut[:i] for i in range(n)] and later.tolist() == [cut[i] in cut[i + 1 :] for i in range(n)]
+def shared_length(a, b):
+    return next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))
+
+
+@pytest.mark.parametrize("steps", [48, 1])
+def test_longest_previous_factors(monkeypatch, steps):
+    monkeypatch.setattr(suffix_dedup, "STEPS", steps)
+    rng = random.Random(steps)
+    texts = [b"abcabcabxabcab", b"a" * 40, b"x", bytes(rng.choices(b"ab", k=90)), b"".join(b"ab%02d" % k for k in range(30))]
+    for text in texts:
+        order = sorted(range(len(text)), key=lambda i: text[i:])
+        common = [0, *(shared_length(text[a:], text[b:]) for a, b in zip(order, order[1:], strict=False))]
+        for least in (1, 3):
+            got = suffix_dedup.longest_previous_factors(np.array(order), np.array(common), least)
+            want = [max((shared_length(text[i:], text[j:]) for j in range(i)), default=0) for i in order]
+            assert got.tolist() == [x if x >= least else 0 for x in want]
+
+
+def test_suffix_orders_of_aligned_strings():
+    rng = random.Random(3)
+    rows = [bytes(rng.choices(b"abc", k=12)) for _ in range(40)]
+    rows += [rows[0], rows[1][:6] + rows[2][6:]]
+    table = np.array([list(r) for r in rows], np.uint16)
+    table[5, :4] = table[6, 9:] = table[7, 9:] = 256
+    seen = 0
+    for c, order, common in suffix_dedup.suffix_orders(np.ascontiguousarray(table.T)):
+        tails = [tuple(table[i, c:].tolist()) for i in order]
+        assert tails == sorted(tails) and common[0] == 0
+        for k in range(1, len(tails)):
+            n = shared_length(tails[k - 1], tails[k])
+            assert common[k] == min(n, (*tails[k][:n], 256).index(256))
+        factors = suffix_dedup.longest_previous_factors(order, common)
+        for k, i in enumerate(order.tolist()):
+            mine = tails[k]
+            cut = [shared_length(mine, tuple(table[j, c:].tolist())) for j in range(i)]
+            assert factors[k] == max((min(n, (*mine[:n], 256).index(256)) for n in cut), default=0)
+        seen += 1
+    assert seen == 12
 
 
 def shingles(text):
