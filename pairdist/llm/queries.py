@@ -77,5 +77,39 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in found}
 
 
+#: Words, sets, links and the ids that links reach, as the query's contract states them.
+_NEAR_DUPLICATES = """
+with recursive cut as (
+  select doc_id, regexp_extract_all(
+    translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+    '[^\\x20\\x09-\\x0D]+') as w
+  from documents
+), sets as (
+  select doc_id, case
+    when len(w) >= 5 then list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))
+    when len(w) > 0 then [array_to_string(w, ' ')]
+    else [] end as shingles
+  from cut
+), one as (
+  select doc_id, len(shingles) as n, unnest(shingles) as shingle from sets where doc_id is not null
+), link as (
+  select a.doc_id as x, b.doc_id as y
+  from one a join one b on a.shingle = b.shingle and a.doc_id <> b.doc_id
+  group by a.doc_id, b.doc_id, a.n, b.n
+  having 100 * count(*) >= 85 * (a.n + b.n - count(*))
+), reach as (
+  select x, x as y from link
+  union
+  select r.x, l.y from reach r join link l on r.y = l.x
+), least as (
+  select x, min(y) as component from reach group by x
+)
+select doc_id, cast(len(shingles) as bigint) as n_shingles,
+  coalesce(component, doc_id) as component_id,
+  coalesce(coalesce(component, doc_id) = doc_id, true) as kept
+from sets left join least on x = doc_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_near_duplicates": _NEAR_DUPLICATES}
