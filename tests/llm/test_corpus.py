@@ -5,12 +5,13 @@ import random
 import zlib
 from collections import Counter
 
+import duckdb
 import numpy as np
 from pairdist import _tokenizer_assets
 import pyarrow as pa
 import pytest
 
-from pairdist.llm import components, decontaminate, near_dup, packing, suffix_dedup
+from pairdist.llm import components, decontaminate, near_dup, packing, queries, suffix_dedup
 from pairdist.llm import textcore as tc
 
 DOCS = "doc_id long, text string, context long, node long, low int, blocks int, cluster int"
@@ -165,6 +166,17 @@ def test_near_duplicates(spark, monkeypatch, share, members, volume):
     assert near_dup.find(docs.limit(0)).count() == 0
 
 
+def test_sql_of_near_duplicates():
+    rows = texts_with_copies(8)
+    sets, want = plain_components(rows, 85)
+    db = duckdb.connect()
+    db.execute("create table documents (doc_id bigint, text varchar)")
+    db.executemany("insert into documents values (?, ?)", [list(r) for r in [*rows, (None, rows[0][1])]])
+    got = db.execute(queries.oracle_sql()["op7_near_duplicates"]).fetchall()
+    assert len(got) == len(rows) + 1 and (None, len(shingles(rows[0][1])), None, True) in got
+    assert all((n, c, kept) == (len(sets[i]), want[i], want[i] == i) for i, n, c, kept in got if i is not None)
+
+
 def test_components_of_a_path(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (100, 100)], "a long, b long")
     got = {r.node: r.component for r in components.components(edges).collect()}
