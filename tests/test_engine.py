@@ -282,3 +282,18 @@ def test_prefix_pairs_of_every_document(spark, tmp_path):
     table_file(spark, tmp_path, "documents", [(i, " ".join(t)) for i, t in texts.items()], "doc_id long, text string")
     rows = catalog.queries()["pairs_prefix_all_scopes_hist"](spark, str(tmp_path)).collect()
     assert len(set(texts[2])) > 40 and {(r.scope, r.distance): r.n for r in rows} == plain_histogram({i: set(t) for i, t in texts.items()})
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_prefix_histogram_of_tiles_moves_strings_and_loses_no_pair(spark, strings, truth, tmp_path):
+    want = {}
+    for (scope, _, _), d in truth.items():
+        want[scope, d] = want.get((scope, d), 0) + 1
+    for block in (5, 40, 4096):
+        assert {(r.scope, r.distance): r.n for r in tiling.histogram(strings, 1, block=block).collect()} == want
+    assert {(r.scope, r.distance): r.n for r in methods.prefix_histogram(strings, 2).collect()} == want
+    table_file(spark, tmp_path, "documents", [(1, "abc abd", "en")], "doc_id long, text string, lang string")
+    assert "s_prefix" not in plan_of(catalog.queries()["full_text_prefix_all_chunks_hist"](spark, str(tmp_path)))

@@ -1,11 +1,13 @@
 """Kernels against brute force, the worked examples, and the counting identities."""
 
+import random
+
 import numpy as np
 import pytest
 from hypothesis import given
 from hypothesis import strategies as st
 
-from pairdist.functions.kernels import Memo, Trie, apply_script, distance_table, edit_script, memo_distance, row_distance, trie_block
+from pairdist.functions.kernels import Memo, Trie, apply_script, bit_blocks, block_histogram, distance_table, edit_script, memo_distance, row_distance, trie_block
 
 SHORT = st.text("ab𝒳é", max_size=6)
 
@@ -79,3 +81,21 @@ def test_block_of_long_and_empty_strings():
     strings = ["", "a" * 300, "ab" * 130, "b"]
     got = trie_block(Trie(strings), Trie(strings))
     assert got.dtype == np.uint16 and all(got[i, j] == row_distance(a, b) for i, a in enumerate(strings) for j, b in enumerate(strings))
+
+
+@pytest.mark.parametrize("sizes", [(0, 6), (0, 20), (30, 70), (100, 200), (200, 300)])
+@pytest.mark.parametrize("lead", [0, 2])
+def test_bit_vectors_equal_rows_of_the_table(sizes, lead):
+    rng = random.Random(sum(sizes))
+    one, two = (sorted({"".join(rng.choices("abcé𝒳\0", k=rng.randint(*sizes))) for _ in range(24 if sizes[1] < 100 else 5)}) for _ in range(2))
+    for a, b in ((one, two), (two, None), (["same" + s for s in one], None), (one, [s[:5] for s in two])):
+        want = [row_distance(s, t) for i, s in enumerate(a) for t in (a[i + 1 :] if b is None else b)]
+        found = block_histogram(a, b, lead)
+        assert found.tolist() == np.bincount(want, minlength=len(found)).tolist()
+        for rows, places, distances, _ in bit_blocks(a, b, lead):
+            other = a if b is None else b
+            assert distances.tolist() == [[row_distance(a[r], other[p]) for p in places] for r in rows]
+
+
+def test_empty_blocks_have_no_pairs():
+    assert not block_histogram([]).any() and not block_histogram([""]).any() and not block_histogram(["a"], []).any()
