@@ -297,3 +297,9 @@ def test_prefix_histogram_of_tiles_moves_strings_and_loses_no_pair(spark, string
     assert {(r.scope, r.distance): r.n for r in methods.prefix_histogram(strings, 2).collect()} == want
     table_file(spark, tmp_path, "documents", [(1, "abc abd", "en")], "doc_id long, text string, lang string")
     assert "s_prefix" not in plan_of(catalog.queries()["full_text_prefix_all_chunks_hist"](spark, str(tmp_path)))
+
+
+def test_all_scopes_move_no_pairs(spark, tmp_path):
+    table_file(spark, tmp_path, "documents", [(1, "abc abd"), (2, None), (3, "one")], "doc_id long, text string")
+    found = catalog.queries()["pairs_prefix_all_scopes_hist"](spark, str(tmp_path))
+    assert "s_prefix" not in plan_of(found) and [tuple(r) for r in found.collect()] == [(1, 1, 1)]
