@@ -303,3 +303,28 @@ def test_all_scopes_move_no_pairs(spark, tmp_path):
     table_file(spark, tmp_path, "documents", [(1, "abc abd"), (2, None), (3, "one")], "doc_id long, text string")
     found = catalog.queries()["pairs_prefix_all_scopes_hist"](spark, str(tmp_path))
     assert "s_prefix" not in plan_of(found) and [tuple(r) for r in found.collect()] == [(1, 1, 1)]
+
+
+def test_group_sizes_follow_from_block_sizes(spark, tmp_path):
+    for sizes in ([3, 4, 2], [5], [9, 1], [1], []):
+        blocks = spark.createDataFrame([(str(k), 1, n) for k, n in enumerate(sizes)], "block string, p int, n long")
+        groups = [n * m for i, n in enumerate(sizes) for m in sizes[i + 1 :]] + [n * (n - 1) // 2 for n in sizes]
+        assert tuple(cost.block_profile(blocks).first()) == (sum(groups), max(groups, default=None))
+    rows = [(1, "common lead " + x) for x in ("", "a", "ab", "abc", "abd", "b", "ba", "bb")] + [(1, ""), (1, "c")]
+    strings = spark.createDataFrame(rows, "scope bigint, s string")
+    blocks = planner.prefix_blocks(strings, 2)
+    n = methods.adaptive_pairs(strings, blocks).groupBy("s_block", "t_block").count().agg(F.sum("count"), F.max("count")).first()
+    assert tuple(cost.block_profile(blocks).first()) == tuple(n)
+    table_file(spark, tmp_path, "customer", [("ab",), ("ac",)], "c_name string")
+    assert "s_block" not in plan_of(catalog.queries()["adaptive_balance_customer_names"](spark, str(tmp_path)))
+
+
+def test_adaptive_histogram_equals_its_pairs(spark, tmp_path):
+    rows = [(k % 2, f"name {k * 37 % 1000:04d}") for k in range(90)] + [(1, ""), (1, "name")]
+    strings = spark.createDataFrame(rows, "scope bigint, s string")
+    want = {(r.scope, r.distance): r.n for r in search.histogram(methods.native_pairs(strings), "scope").collect()}
+    blocks = planner.prefix_blocks(strings, 7)
+    assert {(r.scope, r.distance): r.n for r in methods.adaptive_histogram(strings, blocks).collect()} == want
+    assert {(r.scope, r.distance): r.n for r in tiling.histogram(methods.placed(strings, blocks), key=F.col("block"), block=20).collect()} == want
+    table_file(spark, tmp_path, "customer", [("ab",), ("ac",)], "c_name string")
+    assert "s_block" not in plan_of(catalog.queries()["pairs_adaptive_customer_names"](spark, str(tmp_path)))
