@@ -328,3 +328,20 @@ def test_adaptive_histogram_equals_its_pairs(spark, tmp_path):
     assert {(r.scope, r.distance): r.n for r in tiling.histogram(methods.placed(strings, blocks), key=F.col("block"), block=20).collect()} == want
     table_file(spark, tmp_path, "customer", [("ab",), ("ac",)], "c_name string")
     assert "s_block" not in plan_of(catalog.queries()["pairs_adaptive_customer_names"](spark, str(tmp_path)))
+
+
+@pytest.mark.parametrize("k", [1, 3])
+def test_nearest_without_pairs_equals_nearest_of_pairs(spark, strings, k):
+    more = [(3, f"customer {n:03d}") for n in range(60)] + [(3, "quite another"), (3, "x"), (4, "alone"), (5, "a"), (5, "b")]
+    every = strings.unionByName(spark.createDataFrame(more, schemas.STRINGS))
+    want = {tuple(r) for r in search.nearest(methods.native_pairs(every), k).select("scope", "s", "t", "distance", "place").collect()}
+    for block in (7, 4096):
+        got = [tuple(r) for r in search.nearest_among(every, k, block).select("scope", "s", "t", "distance", "place").collect()]
+        assert set(got) == want and len(got) == len(want)
+
+
+def test_nearest_names_form_no_pairs(spark, tmp_path):
+    table_file(spark, tmp_path, "customer", [(1, "ab", 1), (2, "ac", 1)], "c_custkey long, c_name string, c_nationkey long")
+    table_file(spark, tmp_path, "nation", [(1, "n")], "n_nationkey long, n_name string")
+    for name in ("nearest3_all_customer_names",):
+        assert "levenshtein" not in plan_of(catalog.queries()[name](spark, str(tmp_path))).lower()
