@@ -343,5 +343,5 @@ def test_nearest_without_pairs_equals_nearest_of_pairs(spark, strings, k):
 def test_nearest_names_form_no_pairs(spark, tmp_path):
     table_file(spark, tmp_path, "customer", [(1, "ab", 1), (2, "ac", 1)], "c_custkey long, c_name string, c_nationkey long")
     table_file(spark, tmp_path, "nation", [(1, "n")], "n_nationkey long, n_name string")
-    for name in ("nearest3_all_customer_names",):
+    for name in ("nearest3_all_customer_names", "pair_labels_all_customers"):
         assert "levenshtein" not in plan_of(catalog.queries()[name](spark, str(tmp_path))).lower()
