@@ -345,3 +345,10 @@ def test_nearest_names_form_no_pairs(spark, tmp_path):
     table_file(spark, tmp_path, "nation", [(1, "n")], "n_nationkey long, n_name string")
     for name in ("nearest3_all_customer_names", "pair_labels_all_customers"):
         assert "levenshtein" not in plan_of(catalog.queries()[name](spark, str(tmp_path))).lower()
+
+
+@pytest.mark.parametrize("own", [["abc", "abd", "q", "xxxxxxxxxx"], ["aaaa", "bbbb", "cccccc"], ["one"], [], ["", "zz"], [f"{'cvspe'[n % 5]}{n * 7919 % 3125:05d}"[: 1 + n % 6] for n in range(300)]])
+def test_extremes_equal_the_summary_of_all_pairs(spark, own):
+    strings = spark.createDataFrame([(0, s) for s in set(own)], schemas.STRINGS)
+    want = search.summary(methods.native_pairs(strings)).select("scope", "least", "greatest", "pairs").collect()
+    assert search.extremes(strings).collect() == want
