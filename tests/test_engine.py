@@ -352,3 +352,23 @@ def test_extremes_equal_the_summary_of_all_pairs(spark, own):
     strings = spark.createDataFrame([(0, s) for s in set(own)], schemas.STRINGS)
     want = search.summary(methods.native_pairs(strings)).select("scope", "least", "greatest", "pairs").collect()
     assert search.extremes(strings).collect() == want
+
+
+@pytest.mark.parametrize("name", ["edit_distance_literals", "distance_table_fig1", "prefix_key_examples"])
+def test_worked_queries_read_a_table_and_equal_their_sql(spark, tmp_path, name):
+    import duckdb
+
+    texts = ["Tea, pet tea", "tea pet", None, "", "12 34", "word", "levenshtein\nmeilenstein", "Éa b", "zoo zoo"]
+    table_file(spark, tmp_path, "documents", [(k, x, "en" if k < 7 else "de") for k, x in enumerate(texts)], "doc_id long, text string, lang string")
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from read_parquet('{tmp_path}/documents.parquet/*.parquet')")
+    df = catalog.queries()[name](spark, str(tmp_path))
+    assert df.inputFiles() or "documents" in plan_of(df)
+    cursor = con.execute(catalog.oracle_sql()[name])
+    names = [x[0] for x in cursor.description]
+    assert sorted(map(tuple, df.select(names).collect())) == sorted(cursor.fetchall())
+
+
+def test_worked_examples_by_every_way(spark):
+    df = X.worked_examples(spark).select("s", "t", columns.distance(F.col("s"), F.col("t")).alias("d"), sqlapi.memo_distance_udf("s", "t").alias("m"), columns.dp_distance(F.col("s"), F.col("t")).alias("f"))
+    assert all(r.d == r.m == r.f == row_distance(r.s, r.t) for r in df.collect())
