@@ -299,6 +299,19 @@ def test_prefix_histogram_of_tiles_moves_strings_and_loses_no_pair(spark, string
     assert "s_prefix" not in plan_of(catalog.queries()["full_text_prefix_all_chunks_hist"](spark, str(tmp_path)))
 
 
+def test_native_histogram_packs_strings(spark, tmp_path):
+    rng = random.Random(3)
+    kinds = [1, 2, 3, 4, 5, 6, 8, 11, 12, 13, 14, 15, 16, 20]
+    rows = {(scope, "".join(rng.choices("abz", k=rng.choice(kinds)))) for scope in (1, 2) for _ in range(90 * scope)}
+    rows |= {(1, ""), (1, "Ä b"), (1, "ab\n"), (2, "x" * 70), (3, "é"), (4, "one"), (5, "abc"), (5, "abd"), (None, "a"), (None, "b")}
+    want = plain_histogram({scope: {s for c, s in rows if c == scope} for scope in range(1, 6)})
+    strings = spark.createDataFrame(list(rows), "scope bigint, s string")
+    assert {(r.scope, r.distance): r.n for r in methods.native_histogram(strings).collect()} == want
+    table_file(spark, tmp_path, "documents", [(1, "abc abd", "en")], "doc_id long, text string, lang string")
+    found = catalog.queries()["full_text_native_all_chunks_hist"](spark, str(tmp_path))
+    assert found.dtypes == [("scope", "bigint"), ("distance", "int"), ("n", "bigint")] and "bit_count" in plan_of(found) and "MapInArrow" not in plan_of(found)
+
+
 def test_all_scopes_move_no_pairs(spark, tmp_path):
     table_file(spark, tmp_path, "documents", [(1, "abc abd"), (2, None), (3, "one")], "doc_id long, text string")
     found = catalog.queries()["pairs_prefix_all_scopes_hist"](spark, str(tmp_path))
