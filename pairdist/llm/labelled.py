@@ -1,12 +1,12 @@
-"""A bounded, documented sample of labelled rows, as sparse feature vectors on the driver."""
+"""A bounded, documented sample of labelled rows, as sparse feature vectors on the driver or in one task."""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from pairdist.llm import features
@@ -24,17 +24,39 @@ def _vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([*rest, pa.array([r[0] for r in rows], pa.list_(pa.int32())), pa.array([r[1] for r in rows], pa.list_(pa.float32()))], ["doc_id", "quality", "toxic", "slots", "shares"])
 
 
-def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_LABELLED) -> tuple[features.Sparse, np.ndarray, np.ndarray, np.ndarray]:
-    """Vectors, quality, toxicity and fold (0 to 4, by hash) of at most ``rows`` labelled rows.
+SCHEMA = "doc_id bigint, quality int, toxic int, slots array<int>, shares array<float>"
 
-    Rows with a null id or label are left out of the fit. Ties of the hash are broken by id.
-    """
+Sample = tuple[features.Sparse, np.ndarray, np.ndarray, np.ndarray]
+
+
+def _chosen(docs: DataFrame, labels: DataFrame, rows: int) -> DataFrame:
     known = labels.select("doc_id", F.col("quality").cast("int").alias("quality"), F.col("toxic").cast("int").alias("toxic")).dropna()
     chosen = known.withColumn("h", F.xxhash64("doc_id", F.lit("fit"))).orderBy("h", "doc_id", "quality", "toxic").limit(rows).drop("h")
-    joined = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    got = joined.mapInArrow(_vectors, "doc_id bigint, quality int, toxic int, slots array<int>, shares array<float>").toArrow().sort_by([("doc_id", "ascending"), ("quality", "ascending"), ("toxic", "ascending")])
+    return docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").mapInArrow(_vectors, SCHEMA)
+
+
+def _unpacked(got: pa.Table) -> Sample:
+    got = got.sort_by([("doc_id", "ascending"), ("quality", "ascending"), ("toxic", "ascending")])
     slots, shares = (got.column(c).combine_chunks() for c in ("slots", "shares"))
     sizes = np.diff(slots.offsets.to_numpy()) if len(slots) else np.zeros(0, np.int64)
     ids = got.column("doc_id").to_numpy()
     fold = (tc.mix(ids.astype(np.uint64), 11) % tc.U64(5)).astype(int)
     return features.Sparse(sizes, slots.flatten().to_numpy(), shares.flatten().to_numpy()), got.column("quality").to_numpy(), got.column("toxic").to_numpy(), fold
+
+
+def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_LABELLED) -> Sample:
+    """Vectors, quality, toxicity and fold (0 to 4, by hash) of at most ``rows`` labelled rows.
+
+    Rows with a null id or label are left out of the fit. Ties of the hash are broken by id.
+    """
+    return _unpacked(_chosen(docs, labels, rows).toArrow())
+
+
+def fitted(docs: DataFrame, labels: DataFrame, fit: Callable[[Sample], dict[str, pa.Array]], schema: str, rows: int = MAX_LABELLED) -> list[Row]:
+    """The rows (none without labelled ones) that ``fit`` makes of the same sample in one task: only they reach the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if held := list(batches):
+            yield pa.RecordBatch.from_pydict(fit(_unpacked(pa.Table.from_batches(held))))
+
+    return _chosen(docs, labels, rows).repartition(1).mapInArrow(run, schema).collect()

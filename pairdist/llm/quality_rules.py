@@ -70,9 +70,16 @@ def fit_logistic(data: features.Sparse, target: np.ndarray, fold: np.ndarray, st
     return Model(x[:-1].astype(np.float32), float(x[-1]), float(slope), float(shift))
 
 
+def _learn(sample: labelled.Sample) -> dict[str, pa.Array]:
+    data, quality, _, fold = sample
+    weights, *rest = fit_logistic(data, quality.astype(float), fold)
+    return {"weights": pa.array([weights.tobytes()]), **{name: pa.array([x]) for name, x in zip(Model._fields[1:], rest, strict=True)}}
+
+
 def fit(docs: DataFrame, labels: DataFrame, rows: int = labelled.MAX_LABELLED) -> Model:
-    data, quality, _, fold = labelled.sample(docs, labels, rows)
-    return fit_logistic(data, quality.astype(float), fold)
+    """The model of the sample, fitted in one task; the driver gets its weights alone."""
+    got = labelled.fitted(docs, labels, _learn, "weights binary, bias double, slope double, shift double", rows)
+    return Model(np.frombuffer(got[0].weights, np.float32), *got[0][1:]) if got else KEEP_ALL
 
 
 def base_counts(t: tc.Texts) -> dict[str, np.ndarray]:
